@@ -5,6 +5,8 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+import zipfile
+from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -35,6 +37,22 @@ def fresh_path(spark: SparkSession, label: str) -> str:
     return path
 
 
+_shipped: set[str] = set()
+
+
+def ship(spark: SparkSession) -> None:
+    """Send this package to the executors once for each application, for those that cannot import it themselves."""
+    if (app := spark.sparkContext.applicationId) in _shipped:
+        return
+    _shipped.add(app)
+    root = Path(__file__).resolve().parents[1]
+    where = Path(tempfile.mkdtemp(prefix="ship-")) / "ecoroute_code.zip"
+    with zipfile.ZipFile(where, "w") as out:
+        for p in sorted(root.rglob("*.py")):
+            out.write(p, str(p.relative_to(root.parent)))
+    spark.sparkContext.addPyFile(str(where))
+
+
 def remove(spark: SparkSession, path: str) -> None:
     """Delete a path through Hadoop's file systems."""
     jvm = spark.sparkContext._jvm
