@@ -27,6 +27,17 @@ def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op2_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from ecoroute.llm import quality_classifier as o
+    from ecoroute.llm.lm import remainder
+
+    docs, labels = _docs(spark, sf_dir), spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id", "quality")
+    model = o.fit(docs, labels.where(remainder(5) != 0))
+    return o.score(docs, model).select(
+        "doc_id", (remainder(5) == 0).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted")
+    )
+
+
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from ecoroute import _tokenizer_assets as known
 
@@ -43,6 +54,29 @@ def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from ecoroute.llm import sharding
+
+    found = sharding.shard_rows(_docs(spark, sf_dir), 8)
+    return found.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+
+
+def op6_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from ecoroute.llm import lm
+
+    docs = _docs(spark, sf_dir)
+    model = lm.train(docs.where(lm.remainder(7) != 2))
+    return lm.score(docs, model).select(
+        "doc_id",
+        (lm.remainder(7) == 2).alias("held_out"),
+        "n_tokens",
+        "n_known",
+        F.lit(model.n_tokens).cast("long").alias("train_tokens"),
+        "base_score",
+        "score",
+    )
+
+
 def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from ecoroute import _tokenizer_assets as known
 
@@ -81,7 +115,7 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES = {f.__name__: f for f in (op1_line_dedup, op3_token_counts, op4_simhash, op7_byte_bpe, op8_quality_rules, op9_substring_dedup, op10_decontamination)}
+QUERIES = {f.__name__: f for f in (op1_line_dedup, op2_quality_classifier, op3_token_counts, op4_simhash, op5_sharding, op6_lm_scoring, op7_byte_bpe, op8_quality_rules, op9_substring_dedup, op10_decontamination)}
 
 #: Fixed value: the white space of the contracts, as DuckDB writes it.
 _WS = "' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"

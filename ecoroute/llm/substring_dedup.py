@@ -16,16 +16,15 @@ null ids come after all others; texts shorter than a window lose nothing; texts
 from __future__ import annotations
 
 import hashlib
-import struct
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ecoroute.llm.common import text_bytes, text_volume
+from ecoroute.llm.packing import pack, rises, unpack
 
 ROWS = 2
 #: Cells of a sketch row for each window that a shard expects.
@@ -36,32 +35,6 @@ _SCHEMA = "chunk long, shard long, kind int, body binary"
 _ODD = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0xD6E8FEB86659FD93), np.uint64(0xFF51AFD7ED558CCD))
 
 
-def pack(*arrays: np.ndarray) -> bytes:
-    """Arrays of whole numbers as compressed byte planes; a rising uint64 array should come as differences."""
-    out = []
-    for a in arrays:
-        planes = a.view(np.uint8).reshape(len(a), -1).T.tobytes() if len(a) else b""
-        body = zstandard.compress(planes, 1)
-        out.append(struct.pack("<cQQ", a.dtype.char.encode(), len(a), len(body)) + body)
-    return b"".join(out)
-
-
-def unpack(body: bytes) -> list[np.ndarray]:
-    out, at = [], 0
-    while at < len(body):
-        kind, n, size = struct.unpack_from("<cQQ", body, at)
-        at += 17
-        dtype = np.dtype(kind.decode())
-        planes = np.frombuffer(zstandard.decompress(body[at : at + size]) if n else b"", np.uint8)
-        out.append(np.ascontiguousarray(planes.reshape(dtype.itemsize, n).T).view(dtype).reshape(n))
-        at += size
-    return out
-
-
-def rises(a: np.ndarray) -> np.ndarray:
-    return np.diff(a, prepend=a.dtype.type(0))
-
-
 class Chunk:
     """The windows of some documents, laid out one after the other in the order of (doc_id, text)."""
 
