@@ -33,7 +33,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ecoroute.llm.common import fresh_path, text_bytes, text_volume
-from ecoroute.llm.packing import U1, EliasFano, pack, rises, unpack
+from ecoroute.llm.packing import EliasFano, pack, rises, spread, unpack
 
 MIN_PAIR, DISCOUNT = 2, 0.75
 #: Text bytes for each shard of a level; tokens that a task counts before it sends.
@@ -49,12 +49,6 @@ _PLAIN, _GROWTH = 128, 1.12
 _STEP = 64
 
 
-def spread(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(33))) * np.uint64(0xFF51AFD7ED558CCD)
-    x = (x ^ (x >> np.uint64(33))) * np.uint64(0xC4CEB9FE1A85EC53)
-    return x ^ (x >> np.uint64(33))
-
-
 def pair_keys(first: np.ndarray, second: np.ndarray) -> np.ndarray:
     """Context in the upper half, its successor relative to it in the lower."""
     successor = spread(first * np.uint64(0x9E3779B97F4A7C15) + second) >> _HALF

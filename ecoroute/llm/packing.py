@@ -32,6 +32,13 @@ def unpack(body: bytes) -> list[np.ndarray]:
     return out
 
 
+def spread(x: np.ndarray) -> np.ndarray:
+    """A one-to-one mix of all bits."""
+    x = (x ^ (x >> np.uint64(33))) * np.uint64(0xFF51AFD7ED558CCD)
+    x = (x ^ (x >> np.uint64(33))) * np.uint64(0xC4CEB9FE1A85EC53)
+    return x ^ (x >> np.uint64(33))
+
+
 def rises(a: np.ndarray) -> np.ndarray:
     """Differences of a rising array, from 0."""
     return np.diff(a, prepend=a.dtype.type(0))

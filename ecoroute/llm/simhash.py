@@ -23,11 +23,12 @@ from itertools import accumulate
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ecoroute.llm.common import cut
 from ecoroute.llm.graph import components
+from ecoroute.llm.packing import pack, rises, spread, unpack
 
 #: Chunks are not made smaller than this many fingerprints.
 LEAST_CHUNK = 512
@@ -117,27 +118,40 @@ def spanning(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
     return root
 
 
+def _by_group(batches: Iterator[pa.RecordBatch], keys: int, solve) -> Iterator[pa.RecordBatch]:
+    """``solve`` on runs of whole groups of rows of longs that are sorted by their first ``keys`` columns."""
+    rest = None
+    for batch in batches:
+        rows = np.stack([c.to_numpy() for c in batch.columns], axis=1)
+        rest = rows if rest is None else np.concatenate([rest, rows])
+        inside = np.flatnonzero((rest[:, :keys] != rest[-1, :keys]).any(axis=1)) if len(rest) else ()
+        if len(inside):  # the last group may go on in the next batch
+            yield solve(rest[: inside[-1] + 1])
+            rest = rest[inside[-1] + 1 :]
+    if rest is not None and len(rest):
+        yield solve(rest)
+
+
 def _join_task(budget: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def solve(block: np.ndarray) -> pa.RecordBatch:
-            edge = np.flatnonzero((block[1:, :3] != block[:-1, :3]).any(axis=1)) + 1
-            starts, ends = np.concatenate([[0], edge]), np.concatenate([edge, [len(block)]])
-            values = block[:, 3].copy().view(np.uint64) ^ np.uint64(1 << 63)
-            root = spanning(len(block), *trie_pairs(values, starts, ends, budget))
-            at = np.flatnonzero(root != np.arange(len(block)))
-            return pa.RecordBatch.from_arrays([pa.array(block[root[at], 3]), pa.array(block[at, 3])], names=["a", "b"])
-
-        rest = np.zeros((0, 4), np.int64)
-        for batch in batches:
-            rest = np.concatenate([rest, np.stack([c.to_numpy() for c in batch.columns], axis=1)])
-            inside = np.flatnonzero((rest[:, :3] != rest[-1, :3]).any(axis=1)) if len(rest) else ()
-            if len(inside):  # the last group may go on in the next batch
-                yield solve(rest[: inside[-1] + 1])
-                rest = rest[inside[-1] + 1 :]
-        if len(rest):
-            yield solve(rest)
+    def solve(block: np.ndarray) -> pa.RecordBatch:
+        edge = np.flatnonzero((block[1:, :3] != block[:-1, :3]).any(axis=1)) + 1
+        starts, ends = np.concatenate([[0], edge]), np.concatenate([edge, [len(block)]])
+        values = block[:, 3].copy().view(np.uint64) ^ np.uint64(1 << 63)
+        root = spanning(len(block), *trie_pairs(values, starts, ends, budget))
+        at = np.flatnonzero(root != np.arange(len(block)))
+        return pa.RecordBatch.from_arrays([pa.array(block[root[at], 3]), pa.array(block[at, 3])], names=["a", "b"])
 
-    return run
+    return lambda batches: _by_group(batches, 3, solve)
+
+
+def _dealt(rows: DataFrame, by: str, chunk: int) -> DataFrame:
+    """``rows`` (with ``n``, their key's size) repeated for each pair (i, j) of their key's chunks that holds them."""
+    pairs = F.expr(
+        "if(c = 1, array(named_struct('i', 0L, 'j', 0L)), transform(filter(sequence(0L, c - 1), x -> x != own), "
+        "x -> named_struct('i', least(x, own), 'j', greatest(x, own))))"
+    )
+    own = rows.withColumn("c", F.ceil(F.col("n") / chunk)).withColumn("own", F.pmod(F.xxhash64(by), "c"))
+    return own.withColumn("p", F.explode(pairs)).withColumns({"i": F.col("p.i"), "j": F.col("p.j")}).drop("p", "c", "own")
 
 
 def near_links(distinct: DataFrame, budget: int = 3, bits: int = 64) -> DataFrame:
@@ -150,9 +164,7 @@ def near_links(distinct: DataFrame, budget: int = 3, bits: int = 64) -> DataFram
     sizes = cut(keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "sizes")
     rows, keys = sizes.agg(F.sum("n"), F.count(F.lit(1))).first()
     chunk = max(LEAST_CHUNK, 4 * (rows or 0) // max(1, keys))
-    dealt = keyed.join(sizes, "key").withColumn("c", F.ceil(F.col("n") / chunk)).withColumn("own", F.pmod(F.xxhash64("fp"), "c"))
-    pairs = F.expr("if(c = 1, array(named_struct('i', 0L, 'j', 0L)), transform(filter(sequence(0L, c - 1), x -> x != own), x -> named_struct('i', least(x, own), 'j', greatest(x, own))))")
-    tasks = dealt.select("key", "fp", F.explode(pairs).alias("p")).select("key", F.col("p.i").alias("i"), F.col("p.j").alias("j"), "fp")
+    tasks = _dealt(keyed.join(sizes, "key"), "fp", chunk).select("key", "i", "j", "fp")
     return tasks.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "fp").mapInArrow(_join_task(budget), "a long, b long")
 
 
@@ -166,3 +178,138 @@ def link(docs: DataFrame, width: int = 3, budget: int = 3) -> DataFrame:
     least = cut(member.groupBy("root").agg(F.min("first_id").alias("component_id")), "least")
     found = cut(member.join(least, "root").select("fp", "component_id"), "found")
     return prints.join(found, "fp").select("doc_id", "fp", "component_id")
+
+
+# ---- similarity of whole texts: several short fingerprints, candidates verified exactly ----
+
+#: Views of a long fingerprint, their bits, and the budget within a view.  At a Jaccard similarity of 0.8 two texts
+#: differ in about 15 bits of 100; the chance that no view is within budget is then 0.3 %, and less for nearer texts.
+VIEWS, VIEW_BITS, VIEW_BUDGET = 8, 24, 3
+WORDS = VIEWS * VIEW_BITS // 64
+#: Bits of the whole fingerprint in which texts of that similarity differ at most (mean and 4.5 deviations).
+MOST_APART = 52
+
+
+def long_print(hashes: np.ndarray) -> list[int]:
+    """``WORDS`` signed longs: the majority bits of as many remixed hashes of each distinct shingle."""
+    distinct = np.unique(hashes)
+    mixed = (distinct ^ np.uint64(0x9E3779B97F4A7C15 * k % (1 << 64)) for k in range(1, WORDS + 1))
+    fps = [majority(spread(x)) for x in mixed]
+    return [x - (1 << 64) if x >> 63 else x for x in fps]
+
+
+def _keys(docs: DataFrame) -> Column:
+    """doc_id as a long without nulls: a null id stands behind all others, at its text's hash."""
+    return F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text").bitwiseAND((1 << 62) - 1).bitwiseOR(1 << 62))
+
+
+def _prints(docs: DataFrame, width: int) -> DataFrame:
+    """(id, s0.., shingles): long fingerprints, and the sorted distinct shingle hashes in compact form."""
+    names = ["id", *(f"s{k}" for k in range(WORDS)), "shingles"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            hashes = [np.unique(shingle_hashes((t.as_py() or "").encode(), width)) for t in batch.column(1)]
+            prints = list(map(long_print, hashes))
+            columns = [pa.array([p[k] for p in prints], pa.int64()) for k in range(WORDS)]
+            bodies = pa.array([pack(rises(h >> np.uint64(16))) for h in hashes], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns, bodies], names=names)
+
+    longs = ", ".join(f"{n} long" for n in names[:-1])
+    return docs.select(_keys(docs).alias("id"), "text").mapInArrow(run, f"{longs}, shingles binary")
+
+
+def nearest_forest(n: int, i: np.ndarray, j: np.ndarray, apart: np.ndarray) -> np.ndarray:
+    """Numbers of the edges of a forest that joins what the edges join, by the least ``apart`` first (Boruvka's rounds)."""
+    root, chosen = np.arange(n), []
+    order = np.lexsort((j, i, apart))
+    i, j, number = i[order], j[order], order
+    while len(i):
+        a, b = root[i], root[j]
+        go = a != b
+        i, j, number, a, b = i[go], j[go], number[go], a[go], b[go]
+        if not len(i):
+            break
+        ends = np.concatenate([a, b])
+        which = np.concatenate([np.arange(len(a))] * 2)
+        best = np.full(n, len(a), np.int64)
+        np.minimum.at(best, ends, which)
+        take = np.unique(best[best < len(a)])
+        chosen.append(number[take])
+        root = spanning(n, np.concatenate([np.arange(n), i[take]]), np.concatenate([root, j[take]]))
+    return np.unique(np.concatenate([np.zeros(0, np.int64), *chosen]))
+
+
+def _view_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def solve(block: np.ndarray) -> pa.RecordBatch:
+        edge = np.flatnonzero((block[1:, :3] != block[:-1, :3]).any(axis=1)) + 1
+        starts, ends = np.concatenate([[0], edge]), np.concatenate([edge, [len(block)]])
+        sign = np.ascontiguousarray(block[:, 5:]).view(np.uint64)
+        i, j = trie_pairs(block[:, 3].copy().view(np.uint64), starts, ends, VIEW_BUDGET)
+        apart = np.bitwise_count(sign[i] ^ sign[j]).sum(axis=1, dtype=np.int64)
+        near = apart <= MOST_APART
+        i, j, apart = i[near], j[near], apart[near]
+        keep = nearest_forest(len(block), i, j, apart)
+        a, b = block[i[keep], 4], block[j[keep], 4]
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["a", "b"])
+
+    yield from _by_group(batches, 3, solve)
+
+
+def candidates(prints: DataFrame) -> DataFrame:
+    """Pairs (a, b) of ids that may be similar: for each view, a trie self-join, and of its pairs a forest of the nearest."""
+    blocks = VIEW_BUDGET + 1
+    width, mask = VIEW_BITS // blocks, (1 << VIEW_BITS) - 1
+    views = []
+    for v in range(VIEWS):
+        word, at = divmod(v * VIEW_BITS, 64)
+        value = F.shiftrightunsigned(F.col(f"s{word}"), at)
+        if at + VIEW_BITS > 64:
+            value = value.bitwiseOR(F.shiftleft(F.col(f"s{word + 1}"), 64 - at))
+        views.append(F.struct(F.lit(v).alias("v"), value.bitwiseAND(mask).alias("value")))
+    longs = [f"s{k}" for k in range(WORDS)]
+    rows = prints.select("id", *longs, F.explode(F.array(*views)).alias("x"))
+    part = F.expr(f"shiftright(x.value, b * {width}) & {(1 << width) - 1}")
+    rows = rows.withColumn("b", F.explode(F.array(*[F.lit(b) for b in range(blocks)]))).select(
+        "id", *longs, F.col("x.value").alias("value"), ((F.col("x.v") * blocks + F.col("b")) * (1 << width) + part).alias("key")
+    )
+    sizes = cut(rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "view-sizes")  # VIEWS * blocks << width rows at most
+    total, keys = sizes.agg(F.sum("n"), F.count(F.lit(1))).first()
+    chunk = max(LEAST_CHUNK, 4 * (total or 0) // max(1, keys))
+    tasks = _dealt(rows.join(F.broadcast(sizes), "key"), "id", chunk).select("key", "i", "j", "value", "id", *longs)
+    return tasks.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "value").mapInArrow(_view_task, "a long, b long").distinct()
+
+
+def _similar(similarity: float):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = []
+            for x, y in zip(batch.column(2), batch.column(3), strict=True):
+                a, b = (np.cumsum(unpack(z.as_py())[0], dtype=np.uint64) for z in (x, y))
+                both = len(np.intersect1d(a, b, assume_unique=True))
+                keep.append(both >= similarity * (len(a) + len(b) - both) and (both > 0 or not len(a) + len(b)))
+            yield pa.RecordBatch.from_arrays(batch.columns[:2], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    return run
+
+
+def keep_first(docs: DataFrame, width: int = 5, similarity: float = 0.8) -> DataFrame:
+    """Rows of ``docs``, columns unchanged, but of each group of similar texts only the one with the smallest doc_id.
+
+    Groups are connected by pairs whose distinct shingles of ``width`` words have a Jaccard similarity of ``similarity``
+    or more (checked exactly); texts without words are similar to each other only.
+    """
+    prints = cut(_prints(docs, width), "prints")
+    longs = [f"s{k}" for k in range(WORDS)]
+    groups = cut(prints.groupBy(*longs).agg(F.min("id").alias("id")), "groups")
+    pairs = cut(candidates(groups), "pairs")
+    wanted = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
+    sets = cut(prints.join(wanted, "id", "left_semi").groupBy("id").agg(F.first("shingles").alias("shingles")), "sets")
+    left, right = sets.toDF("a", "x"), sets.toDF("b", "y")
+    checked = pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(_similar(similarity), "a long, b long")
+    later = components(cut(checked, "checked")).where("node != root").select(F.col("node").alias("id"))
+    first = groups.select("id").join(later, "id", "left_anti")
+    names = [f"`{c}`" for c in docs.columns]
+    keyed = docs.withColumn("_sh_id", _keys(docs))
+    kept = keyed.join(first.select(F.col("id").alias("_sh_id")), "_sh_id", "left_semi")
+    return kept.groupBy("_sh_id").agg(F.first(F.struct(*names)).alias("_sh_row")).select("_sh_row.*")
