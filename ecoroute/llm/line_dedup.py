@@ -15,9 +15,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ecoroute.llm.common import LOWER, SPACES, UPPER, fresh_path, remove, whole_text
+from ecoroute.llm.common import LOWER, SPACES, UPPER, fresh_path, parts_for, remove, text_volume, whole_text
 
 RUN_SCHEMA = "h1 long, h2 long, n_docs long"
+#: Bytes of text behind each file of a run: many small files cost their writers more memory than the rows do.
+FILE_TEXT = 16 << 20
 
 
 def line_keys(text: Column) -> Column:
@@ -44,26 +46,32 @@ class LineRuns:
     def __init__(self, spark: SparkSession, fanout: int = 4):
         if fanout < 2:
             raise ValueError("fanout must be 2 or more")
-        self.spark, self.fanout, self.runs = spark, fanout, []
+        self.spark, self.fanout, self.runs, self.files = spark, fanout, [], 1
 
     def _write(self, counts: DataFrame, level: int) -> None:
         path = fresh_path(self.spark, f"run-{level}")
-        counts.sortWithinPartitions("h1", "h2").write.parquet(path)
+        counts.coalesce(self.files).sortWithinPartitions("h1", "h2").write.parquet(path)
         self.runs.append((level, path))
 
-    def add(self, counts: DataFrame) -> None:
+    def add(self, batch: DataFrame, min_key: int = 1) -> None:
         """One batch's counts become a run of level 0; full levels are compacted."""
+        self._grow(batch)
+        counts = batch_counts(batch, min_key)
         self._write(counts.select("h1", "h2", "n_docs"), 0)
         self.compact()
 
     def load(self, docs: DataFrame, batches: int = 4, min_key: int = 1) -> None:
         """The whole table as ``batches`` runs of level 0, written by one pass over it."""
         root = fresh_path(self.spark, "runs")
-        counts = batch_counts(docs, min_key, batches).sortWithinPartitions("batch", "h1", "h2")
+        self._grow(docs)
+        counts = batch_counts(docs, min_key, batches).coalesce(self.files).sortWithinPartitions("batch", "h1", "h2")
         counts.write.partitionBy("batch").parquet(root)
         self.runs += [(0, f"{root}/batch={b}") for b in range(batches)]
         self.compact()
 
+    def _grow(self, docs: DataFrame) -> None:
+        self.files = max(self.files, parts_for(text_volume(docs)[1], FILE_TEXT))
+
     def _read(self, paths: list[str]) -> DataFrame:
         held = [p for p in paths if self._exists(p)]
         return self.spark.read.schema(RUN_SCHEMA).parquet(*held) if held else self.spark.createDataFrame([], RUN_SCHEMA)
@@ -94,12 +102,12 @@ class LineRuns:
     def frequent(self, min_docs: int) -> DataFrame:
         """Lines in at least ``min_docs`` documents, as a table in the shared folder."""
         path = fresh_path(self.spark, "frequent")
-        self.counts().where(F.col("n_docs") >= min_docs).select("h1", "h2").sortWithinPartitions("h1", "h2").write.parquet(path)
+        self.counts().where(F.col("n_docs") >= min_docs).select("h1", "h2").coalesce(self.files).sortWithinPartitions("h1", "h2").write.parquet(path)
         return self.spark.read.schema("h1 long, h2 long").parquet(path)
 
     def take(self, batch: DataFrame, min_docs: int, min_key: int = 1) -> DataFrame:
         """One more batch: its counts join the runs, and its lines that are frequent by then go."""
-        self.add(batch_counts(batch, min_key))
+        self.add(batch, min_key)
         return strip(batch, self.frequent(min_docs))
 
 
