@@ -279,17 +279,16 @@ def work_split(spark, sf):
 
 _OWN = _F1 + ", " + _SUB.format(n=3) + f", own as (select * from sub3 where path in (select path from sub3 group by path having count(*) >= {BETA}))"
 _INIT = """ranked as (select *, row_number() over (partition by path order by trip_id) - 1 as r from own),
-sig0 as (select a.path, cast(a.r / 2 as integer) as regime, list_transform(list_zip(a.cost, b.cost), x -> (x[1] + x[2]) / 2) as base,
-  list_transform(list_zip(a.cost, b.cost), x -> x[1] - x[2]) as slope
+sig0 as (select a.path, cast(a.r / 2 as integer) as regime, list_transform(list_zip(a.cost, b.cost), lambda x: (x[1] + x[2]) / 2) as base,
+  list_transform(list_zip(a.cost, b.cost), lambda x: x[1] - x[2]) as slope
   from (select * from ranked where r % 2 = 0 and r < 6) a join ranked b on a.path = b.path and b.r = a.r + 1 where a.cost <> b.cost)"""
 _DIST = """list_inner_product(c, c) - case when list_inner_product(slope, slope) = 0 then 0 else
   list_inner_product(c, slope) * list_inner_product(c, slope) / list_inner_product(slope, slope) end"""
 
 
 def _assign_sql(sig: str, out: str) -> str:
-    return f"""{out}d as (select o.path, o.trip_id, o.cost, s.regime, sqrt(greatest({_DIST}, 0)) as dist
-  from (select o.*, s.regime, s.slope, list_transform(list_zip(o.cost, s.base), x -> x[1] - x[2]) as c from own o join {sig} s on o.path = s.path) o
-  join (select 1) one on true, lateral (select o.regime as regime, o.slope as slope, o.c as c) s),
+    return f"""{out}d as (select path, trip_id, cost, regime, sqrt(greatest({_DIST}, 0)) as dist
+  from (select o.path, o.trip_id, o.cost, s.regime, s.slope, list_transform(list_zip(o.cost, s.base), lambda x: x[1] - x[2]) as c from own o join {sig} s on o.path = s.path) q),
 {out} as (select path, trip_id, cost, regime, dist from (select *, row_number() over (partition by path, trip_id order by round(dist, 6), regime) as k from {out}d) x where k = 1)"""
 
 
@@ -299,7 +298,7 @@ def _update_sql(labelled: str, out: str, before: str | None) -> str:
     return f"""{out}c as (select path, regime, pos, avg(c) as mean, sum(c) - count(*) * arg_min(c, trip_id) as diff, count(*) as n from
   (select path, regime, trip_id, unnest(cost) as c, generate_subscripts(cost, 1) as pos from {labelled}) x group by path, regime, pos),
 {out}v as (select path, regime, list(mean order by pos) as base, list(diff order by pos) as diff, max(n) as n_trips from {out}c group by path, regime),
-{out}n as (select path, regime, base, case when abs(diff[1]) > 1e-9 then list_transform(diff, d -> d / diff[1]) else diff end as slope, n_trips from {out}v {least}),
+{out}n as (select path, regime, base, case when abs(diff[1]) > 1e-9 then list_transform(diff, lambda d: d / diff[1]) else diff end as slope, n_trips from {out}v {least}),
 {out} as (select * from {out}n{keep})"""
 
 
@@ -340,10 +339,11 @@ def fit_unrolled(spark, sf):
     return rows.select(pf.label(F.col("path")).alias("path"), r6(F.col("objective") / 1000, 1).alias("objective"))
 
 
-@query(_with(_OWN, _INIT, f"""reqs as (select path, trip_id, list_transform(list_zip(cost[1:2], base[1:2]), x -> x[1] - x[2]) as c, cost, base, slope as whole, slope[1:2] as slope, regime from own join sig0 using (path)),
+@query(_with(_OWN, _INIT, f"""reqs as (select path, trip_id, list_transform(list_zip(cost[1:2], base[1:2]), lambda x: x[1] - x[2]) as c, cost, base, slope as whole, slope[1:2] as slope, regime
+    from own join sig0 using (path)),
   loc as (select *, sqrt(greatest({_DIST}, 0)) as dist, case when list_inner_product(slope, slope) = 0 then 0 else list_inner_product(c, slope) / list_inner_product(slope, slope) end as vf from reqs),
-  one as (select *, row_number() over (partition by path, trip_id order by round(dist, 6), regime) as k from loc)
-  select {_LABEL} as path, trip_id, round(vf, 3) as vf, round(list_sum(base) + vf * list_sum(whole), 1) as total_mwh from one where k = 1"""))
+  one as (select *, row_number() over (partition by path, trip_id order by round(dist, 6), regime) as k from loc)""",
+  f"select {_LABEL} as path, trip_id, round(vf, 3) as vf, round(list_sum(base) + vf * list_sum(whole), 1) as total_mwh from one where k = 1"))
 def estimate_supported(spark, sf):
     subs, first = _first_lines(spark, sf)
     signs = first.withColumns({"n_trips": F.lit(0), "p": F.lit(0.0), "q": F.lit(0.0)})
@@ -360,14 +360,14 @@ def regime_gap(spark, sf):
     return one.select(g["gap"].alias("gap"), g["theta"].alias("theta"), g["gamma"].alias("gamma"), v.carry_vf(ea, ma, F.lit(4.0), eb, mb).alias("vf"))
 
 
-@query("select label, round(sum(sqrt(list_inner_product(d, d))), 3) as spread from (select label, list_transform(embedding, x -> x::double) as d from embeddings) x group by label")
+@query("select label, round(sum(sqrt(list_inner_product(d, d))), 3) as spread from (select label, list_transform(embedding, lambda x: x::double) as d from embeddings) x group by label")
 def vector_norms(spark, sf):
     rows = t.load(spark, sf, "embeddings").select("label", F.col("embedding").cast("array<double>").alias("d"))
     return rows.groupBy("label").agg(r6(F.sum(v.norm(F.col("d"))), 3).alias("spread"))
 
 
 @query("""select vec_id, label, round(sqrt(greatest(list_inner_product(c, c) - list_inner_product(c, s) * list_inner_product(c, s) / list_inner_product(s, s), 0)), 4) as dist from (
-  select e.vec_id, e.label, list_transform(list_zip(e.embedding, a.embedding), x -> x[1]::double - x[2]::double) as c, list_transform(list_zip(b.embedding, a.embedding), x -> x[1]::double - x[2]::double) as s
+  select e.vec_id, e.label, list_transform(list_zip(e.embedding, a.embedding), lambda x: x[1]::double - x[2]::double) as c, list_transform(list_zip(b.embedding, a.embedding), lambda x: x[1]::double - x[2]::double) as s
   from embeddings e join (select label, embedding from embeddings qualify row_number() over (partition by label order by vec_id) = 1) a on e.label = a.label
   join (select label, embedding from embeddings qualify row_number() over (partition by label order by vec_id) = 2) b on e.label = b.label) x""")
 def line_distance_embeddings(spark, sf):
