@@ -125,9 +125,9 @@ class Network:
 
     @staticmethod
     def fit(x: np.ndarray, y: np.ndarray, seed: int = 7) -> Network:
-        mean, scale = x.mean(0), x.std(0) + 1e-3
         if len(set(y.tolist())) < 2:
-            return Network(mean, scale, [], constant=float(y.mean()) if len(y) else 0.5)
+            return Network(np.zeros(x.shape[1]), np.ones(x.shape[1]), [], constant=float(y.mean()) if len(y) else 0.5)
+        mean, scale = x.mean(0), x.std(0) + 1e-3
         rng = np.random.default_rng(seed)
         held = np.arange(len(x)) % 5 == 4
         z, t = ((x - mean) / scale)[~held], y[~held].astype(np.float64)
