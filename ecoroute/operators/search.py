@@ -271,7 +271,7 @@ def least_energy(queries: DataFrame, index: DataFrame, signatures: DataFrame, ne
     """
     spark = queries.sparkSession
     regs = by_path(signatures).withColumnRenamed("path", "_known")
-    regs = regs.join(index.select("path_key"), "path_key", "left_semi").cache()
+    regs = cut(regs.join(index.select("path_key"), "path_key", "left_semi"))
     ends = network.select("segment_id", "src", "dst")
     follow = mining.extension_index(index).select("s1", "s2", "next_segment")
     two = regs.where(F.size("_known") == 2).join(ends.select(F.col("segment_id").alias("_f"), "src"), F.col("_known")[0] == F.col("_f"))

@@ -15,14 +15,17 @@ from pyspark.sql import functions as F
 
 from ecoroute.functions import vectors as v
 from ecoroute.functions.paths import endpoints, path_key
+from ecoroute.lineage import cut
 from ecoroute.operators import baselines, estimate, lines, metrics, mining, regimes, routing, search
 
 
 def choose_paths(supports: DataFrame, beta: int, n_paths: int, seed: int = 7, most: int | None = None) -> DataFrame:
-    """Up to ``n_paths`` paths of each length with at least ``beta`` trips (and at most ``most``), in seeded hash order."""
+    """Up to ``n_paths`` paths of each length with at least ``beta`` trips, in seeded hash order; with ``most``, those of
+    at most so many trips, the best supported first."""
     rows = supports.where(F.col("support") >= beta)
     rows = rows.where(F.col("support") <= most) if most is not None else rows
-    order = Window.partitionBy("n_segments").orderBy(F.xxhash64("path_key", F.lit(seed)), "path_key")
+    first = [] if most is None else [F.col("support").desc()]
+    order = Window.partitionBy("n_segments").orderBy(*first, F.xxhash64("path_key", F.lit(seed)), "path_key")
     return rows.withColumn("_r", F.row_number().over(order)).where(F.col("_r") <= n_paths).drop("_r")
 
 
@@ -58,6 +61,7 @@ def stitched_errors(vectors: DataFrame, chosen: DataFrame, beta: int, k: int = 3
     parts = parts.withColumn("path", F.slice("whole", F.col("start"), F.col("n"))).withColumn("path_key", path_key(F.col("path")))
     covering = mining.subtrips(vectors, sorted({r[0] for r in chosen.select("n_segments").distinct().collect()})).join(runs.select(F.col("run").alias("path_key")), "path_key", "left_semi")
     subs = mining.subtrips(vectors, list(range(2, n_most))).drop("path", "start_pos")
+    covering = cut(covering)
     rows = parts.join(subs, "path_key").join(covering.select(F.col("path_key").alias("run"), "trip_id"), ["run", "trip_id"], "left_anti")
     held = rows.groupBy("run", "start", "n").agg(F.count(F.lit(1)).alias("support")).where(F.col("support") >= beta)
     best = held.groupBy("run", "start").agg(F.max("n").alias("n")).withColumn("end", F.col("start") + F.col("n") - 1)
@@ -87,10 +91,11 @@ def stitched_errors(vectors: DataFrame, chosen: DataFrame, beta: int, k: int = 3
 def accuracy_grid(vectors: DataFrame, lengths: list[int], betas: list[int], n_paths: int = 20, k: int = 3, how: str = "anchor", seed: int = 7, holdout: bool = False) -> DataFrame:
     """Average relative error for each number of segments, support threshold and method."""
     out: DataFrame | None = None
-    supports = mining.support(vectors, lengths).where(F.col("support") >= min(betas)).cache()
+    vectors = cut(vectors)
+    supports = cut(mining.support(vectors, lengths).where(F.col("support") >= min(betas)))
     subs = mining.subtrips(vectors, lengths)
     for beta in betas:
-        chosen = choose_paths(supports, beta, n_paths, seed)
+        chosen = cut(choose_paths(supports, beta, n_paths, seed))
         own = subs.join(chosen.select("path_key"), "path_key", "left_semi")
         rows = supported_errors(own, k, how, holdout=holdout).unionByName(stitched_errors(vectors, chosen, beta, k, how))
         rows = rows.withColumns({"n_segments": F.size("path"), "beta": F.lit(beta)})
@@ -101,8 +106,9 @@ def accuracy_grid(vectors: DataFrame, lengths: list[int], betas: list[int], n_pa
 def long_paths(vectors: DataFrame, n_segments: int, beta: int, n_paths: int = 10, k: int = 2) -> DataFrame:
     """Paths of ``n_segments`` with fewer than ``beta`` trips: answers of the stitched model, where mean and histogram
     have none.  (n_segments, n_requests, coverage_line, coverage_mean, avg_relative_error)."""
+    vectors = cut(vectors)
     supports = mining.support(vectors, [n_segments])
-    chosen = choose_paths(supports, 1, n_paths, most=beta - 1)
+    chosen = cut(choose_paths(supports, 1, n_paths, most=beta - 1))
     rows = stitched_errors(vectors, chosen, beta, k)
     answered = rows.groupBy("path_key").agg(F.avg(metrics.relative_error(F.col("error"), F.col("truth"))).alias("err"))
     joined = chosen.join(answered, "path_key", "left").withColumn("mean_answer", F.when(F.col("support") >= beta, 1))
@@ -123,10 +129,11 @@ def od_pairs(vectors: DataFrame, network: DataFrame, n_pairs: int = 159, apart:
 def route_energies(vectors: DataFrame, network: DataFrame, beta: int, max_len: int = 4, n_pairs: int = 159, k: int = 3, obs: DataFrame | None = None, bound: str = "logged", max_segments: int = 8) -> DataFrame:
     """(query_id, method, path, modelled_mwh) of the driver's, the fastest and the least-energy path of each OD pair, all
     scored by the same model; null where a path cannot be stitched."""
-    index = mining.supported_paths(vectors, beta, max_len).cache()
+    vectors = cut(vectors)
+    index = mining.supported_paths(vectors, beta, max_len)
     subs = mining.subtrips(vectors, list(range(2, max_len + 1))).join(index.select("path_key"), "path_key", "left_semi")
-    signatures = regimes.fit(subs, k).cache()
-    pairs = od_pairs(vectors, network, n_pairs).cache()
+    signatures = cut(regimes.fit(subs, k))
+    pairs = cut(od_pairs(vectors, network, n_pairs))
     give = None if obs is None else search.bounds_table(obs, bound, signatures)
     best, _ = search.least_energy(pairs.select("query_id", "origin", "target", "factor"), index, signatures, network, give, max_segments)
     quick = routing.fastest(network, pairs.select("origin").distinct()).select("origin", F.col("node").alias("target"), "path")

@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from ecoroute.functions import paths as pf
 from ecoroute.functions import physics
 from ecoroute.functions import vectors as v
+from ecoroute.lineage import cut
 from ecoroute.operators import baselines, estimate, metrics, mining, regimes, routing, search
 from ecoroute.plans import experiments, relational
 from ecoroute.sources import tables as t
@@ -84,8 +85,8 @@ def _subs(spark: SparkSession, sf_dir: str, *lengths: int) -> DataFrame:
 
 
 def _supported_subs(spark: SparkSession, sf_dir: str, n: int, beta: int) -> DataFrame:
-    rows = _subs(spark, sf_dir, n)
-    return rows.join(mining.support(_vectors(spark, sf_dir), [n]).where(F.col("support") >= beta).select("path_key"), "path_key", "left_semi")
+    vectors = cut(_vectors(spark, sf_dir))
+    return mining.subtrips(vectors, [n]).join(mining.support(vectors, [n]).where(F.col("support") >= beta).select("path_key"), "path_key", "left_semi")
 
 
 def flagship(spark: SparkSession, sf_dir: str, beta: int = BETA, n: int = 3) -> DataFrame:
@@ -413,7 +414,7 @@ def estimate_trips(spark, sf):
 
 @query()
 def estimate_stitched(spark, sf):
-    vectors = _vectors(spark, sf)
+    vectors = cut(_vectors(spark, sf))
     index = mining.supported_paths(vectors, BETA, 4)
     subs = mining.subtrips(vectors, [2, 3, 4]).join(index.select("path_key"), "path_key", "left_semi")
     requests = vectors.where(F.size("path") >= 5).select(F.col("trip_id").alias("request_id"), "path", F.slice("cost", 1, 2).alias("prefix"))
@@ -596,10 +597,10 @@ def pareto_routes(spark, sf):
 
 
 def _model(spark: SparkSession, sf: str, max_len: int = 3, k: int = 2) -> tuple[DataFrame, DataFrame, DataFrame]:
-    vectors = _vectors(spark, sf)
-    index = mining.supported_paths(vectors, BETA, max_len).cache()
+    vectors = cut(_vectors(spark, sf))
+    index = mining.supported_paths(vectors, BETA, max_len)
     subs = mining.subtrips(vectors, list(range(2, max_len + 1))).join(index.select("path_key"), "path_key", "left_semi")
-    return vectors, index, regimes.fit(subs, k, restarts=1).cache()
+    return vectors, index, cut(regimes.fit(subs, k, restarts=1))
 
 
 @query()
@@ -647,7 +648,7 @@ def accuracy_long_paths(spark, sf):
 
 @query()
 def unanswered_by_mean(spark, sf):
-    rows = experiments.long_paths(t.to_vectors(t.event_trips(spark, sf)), 15, 12, 4)
+    rows = experiments.long_paths(t.to_vectors(t.event_trips(spark, sf)), 45, 10, 5)
     return rows.withColumn("avg_relative_error", r6("avg_relative_error"))
 
 
