@@ -186,6 +186,8 @@ def link(docs: DataFrame, width: int = 3, budget: int = 3) -> DataFrame:
 #: differ in about 15 bits of 100; the chance that no view is within budget is then 0.3 %, and less for nearer texts.
 VIEWS, VIEW_BITS, VIEW_BUDGET = 8, 24, 3
 WORDS = VIEWS * VIEW_BITS // 64
+#: Forests of candidate pairs that are checked exactly, and pairs that are thinned together.
+FORESTS, PART_PAIRS = 3, 50_000
 #: Bits of the whole fingerprint in which texts of that similarity differ at most (mean and 4.5 deviations).
 MOST_APART = 52
 
@@ -212,7 +214,7 @@ def _prints(docs: DataFrame, width: int) -> DataFrame:
             hashes = [np.unique(shingle_hashes((t.as_py() or "").encode(), width)) for t in batch.column(1)]
             prints = list(map(long_print, hashes))
             columns = [pa.array([p[k] for p in prints], pa.int64()) for k in range(WORDS)]
-            bodies = pa.array([pack(rises(h >> np.uint64(16))) for h in hashes], pa.binary())
+            bodies = pa.array([pack(rises(np.unique(h >> np.uint64(24)))) for h in hashes], pa.binary())
             yield pa.RecordBatch.from_arrays([batch.column(0), *columns, bodies], names=names)
 
     longs = ", ".join(f"{n} long" for n in names[:-1])
@@ -251,13 +253,14 @@ def _view_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         i, j, apart = i[near], j[near], apart[near]
         keep = nearest_forest(len(block), i, j, apart)
         a, b = block[i[keep], 4], block[j[keep], 4]
-        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["a", "b"])
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(apart[keep])], names=["a", "b", "apart"])
 
     yield from _by_group(batches, 3, solve)
 
 
 def candidates(prints: DataFrame) -> DataFrame:
-    """Pairs (a, b) of ids that may be similar: for each view, a trie self-join, and of its pairs a forest of the nearest."""
+    """Pairs (a, b, apart) of ids that may be similar: for each view, a trie self-join, and of its pairs a forest of the
+    nearest; ``apart`` is in how many bits the long fingerprints differ."""
     blocks = VIEW_BUDGET + 1
     width, mask = VIEW_BITS // blocks, (1 << VIEW_BITS) - 1
     views = []
@@ -277,7 +280,34 @@ def candidates(prints: DataFrame) -> DataFrame:
     total, keys = sizes.agg(F.sum("n"), F.count(F.lit(1))).first()
     chunk = max(LEAST_CHUNK, 4 * (total or 0) // max(1, keys))
     tasks = _dealt(rows.join(F.broadcast(sizes), "key"), "id", chunk).select("key", "i", "j", "value", "id", *longs)
-    return tasks.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "value").mapInArrow(_view_task, "a long, b long").distinct()
+    return tasks.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "value").mapInArrow(_view_task, "a long, b long, apart long").distinct()
+
+
+def _thin_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def solve(block: np.ndarray) -> pa.RecordBatch:
+        points, ends = np.unique(block[:, 2:4], return_inverse=True)
+        ends = ends.reshape(-1, 2)
+        left, keep = np.arange(len(block)), []
+        for _ in range(FORESTS):
+            own = left[nearest_forest(len(points), ends[left, 0], ends[left, 1], block[left, 4])]
+            keep.append(own)
+            left = np.setdiff1d(left, own, assume_unique=True)
+        at = np.concatenate(keep)
+        return pa.RecordBatch.from_arrays([pa.array(block[at, 2]), pa.array(block[at, 3])], names=["a", "b"])
+
+    yield from _by_group(batches, 2, solve)
+
+
+def thinned(pairs: DataFrame) -> DataFrame:
+    """Of candidate pairs (a, b, apart), ``FORESTS`` disjoint forests of the nearest: they join at any distance what all
+    pairs join, so few pairs need the exact check.  A component of many pairs is dealt into parts of bounded size, each of
+    which is thinned by itself."""
+    roots = cut(components(pairs), "pair-roots")
+    placed = cut(pairs.join(roots, pairs["a"] == roots["node"]).select(F.col("root").alias("key"), "a", "b", "apart"), "placed")
+    sizes = cut(placed.groupBy("key").agg(F.count(F.lit(1)).alias("n")), "pair-sizes")
+    part = F.pmod(F.xxhash64("a", "b"), F.ceil(F.col("n") / PART_PAIRS))
+    rows = placed.join(sizes, "key").select("key", part.alias("part"), "a", "b", "apart")
+    return rows.repartition("key", "part").sortWithinPartitions("key", "part").mapInArrow(_thin_task, "a long, b long")
 
 
 def _similar(similarity: float):
@@ -302,7 +332,7 @@ def keep_first(docs: DataFrame, width: int = 5, similarity: float = 0.8) -> Data
     prints = cut(_prints(docs, width), "prints")
     longs = [f"s{k}" for k in range(WORDS)]
     groups = cut(prints.groupBy(*longs).agg(F.min("id").alias("id")), "groups")
-    pairs = cut(candidates(groups), "pairs")
+    pairs = cut(thinned(cut(candidates(groups), "candidates")), "pairs")
     wanted = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
     sets = cut(prints.join(wanted, "id", "left_semi").groupBy("id").agg(F.first("shingles").alias("shingles")), "sets")
     left, right = sets.toDF("a", "x"), sets.toDF("b", "y")
