@@ -46,7 +46,7 @@ def rises(a: np.ndarray) -> np.ndarray:
 
 class EliasFano:
     """Distinct rising 64-bit numbers: high parts as a bit vector (a zero ends each value of the high part, a one stands
-    for each number), low parts packed.  ``find`` gives each number's place, by the zeros' ranks."""
+    for each number), low parts packed.  ``find`` gives each number's place: the zeros' ranks bound its range."""
 
     def __init__(self, n: int, low_bits: int, upper: np.ndarray, lower: np.ndarray):
         self.n, self.low_bits, self.upper, self.lower = n, low_bits, upper, lower
@@ -100,15 +100,14 @@ class EliasFano:
             return out
         high = (values >> np.uint64(self.low_bits)).astype(np.int64)
         want = values & ((U1 << np.uint64(self.low_bits)) - U1)
-        bit = self.after_zeros(high)
-        live = np.arange(len(values))
-        while len(live):
-            one = (self.upper[bit[live] >> 6] >> (bit[live] & 63).astype(np.uint64)) & U1 == U1
-            live = live[one]
-            i = bit[live] - high[live]
-            low = self.low_of(i)
-            hit = low == want[live]
-            out[live[hit]] = i[hit]
-            live = live[low < want[live]]
-            bit[live] += 1
+        lo, hi = self.after_zeros(high) - high, self.after_zeros(high + 1) - high - 1
+        live = np.flatnonzero(lo < hi)
+        while len(live):  # binary search in each high part's own range, which a common context can make long
+            mid = (lo[live] + hi[live]) >> 1
+            low = self.low_of(mid)
+            out[live[low == want[live]]] = mid[low == want[live]]
+            less = low < want[live]
+            lo[live] = np.where(less, mid + 1, lo[live])
+            hi[live] = np.where(less, hi[live], mid)
+            live = live[lo[live] < hi[live]]
         return out
