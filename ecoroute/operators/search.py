@@ -212,6 +212,12 @@ def enumerate_paths(index: Index, origin: int, target: int, max_segments: int) -
     return out
 
 
+def residual_bound(rebates: dict[int, float]) -> Callable[[tuple[int, ...]], float]:
+    """A bound that counts only the returns of segments not yet on the path."""
+    whole = sum(rebates.values())
+    return lambda path: whole - sum(rebates.get(s, 0.0) for s in path)
+
+
 # ---- all queries at once, as tables ----
 
 _WINDOW = "struct<start:int,regime:int,base:array<double>,slope:array<double>,vf:double>"
@@ -262,12 +268,13 @@ def bounds_table(obs: DataFrame, mode: str = "logged", signatures: DataFrame | N
     return float(low.where("low < 0").agg(F.coalesce(F.sum("low"), F.lit(0.0))).first()[0])
 
 
-def least_energy(queries: DataFrame, index: DataFrame, signatures: DataFrame, network: DataFrame, bound: float | None, max_segments: int = 12) -> tuple[DataFrame, list[dict]]:
+def least_energy(queries: DataFrame, index: DataFrame, signatures: DataFrame, network: DataFrame, bound: float | None, max_segments: int = 12, rebates: DataFrame | None = None) -> tuple[DataFrame, list[dict]]:
     """((query_id, path, cost) of the best path of each query, counters of each round).
 
     ``queries``: (query_id, origin, target, factor).  Each round extends every live candidate by one segment; a query's
     best cost so far is joined to prune.  Candidates left at ``max_segments`` raise a warning: the answer is then the
-    best among shorter paths.
+    best among shorter paths.  ``rebates`` (segment_id, min_mwh) takes the returns of a path's own segments out of the
+    bound.
     """
     spark = queries.sparkSession
     regs = by_path(signatures).withColumnRenamed("path", "_known")
@@ -287,7 +294,12 @@ def least_energy(queries: DataFrame, index: DataFrame, signatures: DataFrame, ne
         best = cut(best)
         live = state.join(best.select("query_id", F.col("cost").alias("_best")), "query_id", "left")
         if bound is not None:
-            live = live.where(F.col("_best").isNull() | (F.col("cost") + bound <= F.col("_best")))
+            give = F.lit(bound)
+            if rebates is not None:
+                used = live.select("query_id", "path", F.explode("path").alias("segment_id")).join(rebates, "segment_id")
+                live = live.join(used.groupBy("query_id", "path").agg(F.sum("min_mwh").alias("_used")), ["query_id", "path"], "left")
+                give = bound - F.coalesce(F.col("_used"), F.lit(0))
+            live = live.where(F.col("_best").isNull() | (F.col("cost") + give <= F.col("_best"))).drop("_used")
         grown = live.join(follow, (F.element_at("path", -2) == F.col("s1")) & (F.element_at("path", -1) == F.col("s2")))
         grown = grown.where(~F.array_contains("path", F.col("next_segment"))).withColumnRenamed("next_segment", "segment")
         grown = grown.withColumn("_new", F.concat("path", F.array("segment"))).drop("_best", "dst", "s1", "s2")

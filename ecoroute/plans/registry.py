@@ -589,6 +589,24 @@ def least_energy_edge_mean(spark, sf):
     return routing.relax(net, "mean_mwh", spark.createDataFrame([(0,)], "origin int")).select("origin", "node", r6("cost", 2).alias("cost"))
 
 
+@query()
+def fastest_path_by_month(spark, sf):
+    """The stand-in for a router with traffic: speeds of January's trips."""
+    speeds = baselines.segment_speeds(t.order_trips(spark, sf)).where("bucket = 1")
+    origin = spark.createDataFrame([(0,)], "origin int")
+    return routing.fastest(t.nation_network(spark, sf), origin, speeds).select("origin", "node", r6("cost").alias("cost"))
+
+
+@query()
+def least_energy_residual_bound(spark, sf):
+    vectors, index, signs = _model(spark, sf)
+    net, obs = t.nation_network(spark, sf), t.order_trips(spark, sf)
+    pairs = experiments.od_pairs(vectors, net, 20)
+    rebates = cut(mining.segment_rebates(obs))
+    best, _ = search.least_energy(pairs.select("query_id", "origin", "target", "factor"), index, signs, net, search.bounds_table(obs), 6, rebates)
+    return best.select("query_id", pf.label(F.col("path")).alias("path"), r6("cost", 2).alias("modelled_mwh"))
+
+
 @query()
 def pareto_routes(spark, sf):
     net = routing.timed(t.nation_network(spark, sf))
