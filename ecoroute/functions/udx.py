@@ -7,11 +7,12 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ecoroute.operators import lines
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def line_distance_vec(cost: pd.Series, base: pd.Series, slope: pd.Series) -> pd.Series:
     """Distance of wide vectors to a line each, a batch at a time."""
     c, e, m = (np.stack(x.to_numpy()).astype(float) for x in (cost, base, slope))
@@ -20,7 +21,7 @@ def line_distance_vec(cost: pd.Series, base: pd.Series, slope: pd.Series) -> pd.
     return pd.Series(np.linalg.norm(c - e - at[:, None] * m, axis=1))
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def slope_pca(cost: pd.Series) -> list[float]:
     """First principal direction of a group's cost vectors."""
     return lines.slope_of(np.stack(cost.to_numpy()).astype(float), "pca").tolist()
@@ -45,8 +46,9 @@ class _Subtrips:
             yield k + 1, path[k : k + n], cost[k : k + n]
 
 
-maximal_windows = F.udtf(_MaximalWindows, returnType="start int, end int")
-subtrips = F.udtf(_Subtrips, returnType="start int, path array<int>, cost array<double>")
+_INT, _INTS, _DOUBLES = T.IntegerType(), T.ArrayType(T.IntegerType()), T.ArrayType(T.DoubleType())
+maximal_windows = F.udtf(_MaximalWindows, returnType=T.StructType().add("start", _INT).add("end", _INT))
+subtrips = F.udtf(_Subtrips, returnType=T.StructType().add("start", _INT).add("path", _INTS).add("cost", _DOUBLES))
 
 
 def register(spark) -> None:

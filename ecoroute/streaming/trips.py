@@ -66,11 +66,11 @@ REVISED = "trip_id long, pos int, regime int, vf double, dist double, total_mwh
 _STATE = "pos int, cost array<double>"
 
 
-def revise(rows: DataFrame, signature_rows: list[lines.Regime], timeout_ms: int = 3_600_000) -> DataFrame:
+def revise(rows: DataFrame, signature_rows: list[lines.Regime], timeout_ms: int | None = None) -> DataFrame:
     """For each trip on one known path, after every new segment: regime, factor and whole energy as its costs so far say.
 
-    ``rows``: (trip_id, pos, energy_mwh) of a stream; the state is the costs so far, no longer than the path.  A trip whose
-    next row does not come within the timeout is forgotten.
+    ``rows``: (trip_id, pos, energy_mwh) of a stream; the state is the costs so far, no longer than the path.  With
+    ``timeout_ms``, a trip whose next row does not come within that time is forgotten.
     """
     n = len(signature_rows[0].base)
 
@@ -94,10 +94,12 @@ def revise(rows: DataFrame, signature_rows: list[lines.Regime], timeout_ms: int
             state.remove()
         else:
             state.update((len(cost), cost))
-            state.setTimeoutDuration(timeout_ms)
+            if timeout_ms is not None:
+                state.setTimeoutDuration(timeout_ms)
         yield pd.DataFrame(out, columns=["trip_id", "pos", "regime", "vf", "dist", "total_mwh"])
 
-    return rows.groupBy("trip_id").applyInPandasWithState(step, REVISED, _STATE, "append", GroupStateTimeout.ProcessingTimeTimeout)
+    timeout = GroupStateTimeout.NoTimeout if timeout_ms is None else GroupStateTimeout.ProcessingTimeTimeout
+    return rows.groupBy("trip_id").applyInPandasWithState(step, REVISED, _STATE, "append", timeout)
 
 
 def run_once(stream: DataFrame, checkpoint: str, sink: str, mode: str = "append") -> None:

@@ -18,8 +18,8 @@ def feed(spark, sf, tmp_path_factory):
 
 
 def collected(spark, stream, mode, name):
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).start()
-    q.processAllAvailable()
+    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    assert q.awaitTermination(120)
     rows = spark.table(name).collect()
     q.stop()
     return rows
