@@ -186,10 +186,11 @@ def link(docs: DataFrame, width: int = 3, budget: int = 3) -> DataFrame:
 #: differ in about 15 bits of 100; the chance that no view is within budget is then 0.3 %, and less for nearer texts.
 VIEWS, VIEW_BITS, VIEW_BUDGET = 8, 24, 3
 WORDS = VIEWS * VIEW_BITS // 64
-#: Forests of candidate pairs that are checked exactly, and pairs that are thinned together.
-FORESTS, PART_PAIRS = 3, 50_000
 #: Bits of the whole fingerprint in which texts of that similarity differ at most (mean and 4.5 deviations).
 MOST_APART = 52
+#: Texts of a family that are first compared with each other, texts of a chunk when all pairs of chunks are compared, and
+#: bytes of packed shingles for each of them.
+FIRST_CHUNK, FULL_CHUNK, CHUNK_BYTES = 256, 2048, 4096
 
 
 def long_print(hashes: np.ndarray) -> list[int]:
@@ -221,46 +222,26 @@ def _prints(docs: DataFrame, width: int) -> DataFrame:
     return docs.select(_keys(docs).alias("id"), "text").mapInArrow(run, f"{longs}, shingles binary")
 
 
-def nearest_forest(n: int, i: np.ndarray, j: np.ndarray, apart: np.ndarray) -> np.ndarray:
-    """Numbers of the edges of a forest that joins what the edges join, by the least ``apart`` first (Boruvka's rounds)."""
-    root, chosen = np.arange(n), []
-    order = np.lexsort((j, i, apart))
-    i, j, number = i[order], j[order], order
-    while len(i):
-        a, b = root[i], root[j]
-        go = a != b
-        i, j, number, a, b = i[go], j[go], number[go], a[go], b[go]
-        if not len(i):
-            break
-        ends = np.concatenate([a, b])
-        which = np.concatenate([np.arange(len(a))] * 2)
-        best = np.full(n, len(a), np.int64)
-        np.minimum.at(best, ends, which)
-        take = np.unique(best[best < len(a)])
-        chosen.append(number[take])
-        root = spanning(n, np.concatenate([np.arange(n), i[take]]), np.concatenate([root, j[take]]))
-    return np.unique(np.concatenate([np.zeros(0, np.int64), *chosen]))
-
-
 def _view_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     def solve(block: np.ndarray) -> pa.RecordBatch:
         edge = np.flatnonzero((block[1:, :3] != block[:-1, :3]).any(axis=1)) + 1
         starts, ends = np.concatenate([[0], edge]), np.concatenate([edge, [len(block)]])
         sign = np.ascontiguousarray(block[:, 5:]).view(np.uint64)
         i, j = trie_pairs(block[:, 3].copy().view(np.uint64), starts, ends, VIEW_BUDGET)
-        apart = np.bitwise_count(sign[i] ^ sign[j]).sum(axis=1, dtype=np.int64)
-        near = apart <= MOST_APART
-        i, j, apart = i[near], j[near], apart[near]
-        keep = nearest_forest(len(block), i, j, apart)
-        a, b = block[i[keep], 4], block[j[keep], 4]
-        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(apart[keep])], names=["a", "b", "apart"])
+        near = np.bitwise_count(sign[i] ^ sign[j]).sum(axis=1, dtype=np.int64) <= MOST_APART
+        order = np.argsort(block[:, 4], kind="stable")
+        rank = np.empty(len(order), np.int64)
+        rank[order] = np.arange(len(order))
+        root = spanning(len(block), rank[i[near]], rank[j[near]])  # by id, so that tasks agree on a family's root
+        at = np.flatnonzero(root != np.arange(len(block)))
+        return pa.RecordBatch.from_arrays([pa.array(block[order[root[at]], 4]), pa.array(block[order[at], 4])], names=["a", "b"])
 
     yield from _by_group(batches, 3, solve)
 
 
 def candidates(prints: DataFrame) -> DataFrame:
-    """Pairs (a, b, apart) of ids that may be similar: for each view, a trie self-join, and of its pairs a forest of the
-    nearest; ``apart`` is in how many bits the long fingerprints differ."""
+    """Links (a, b) of ids whose components, the families, hold every candidate pair: for each view, a trie self-join, and
+    of the pairs a task finds a spanning forest.  A link says who may be similar and is not itself the pair to check."""
     blocks = VIEW_BUDGET + 1
     width, mask = VIEW_BITS // blocks, (1 << VIEW_BITS) - 1
     views = []
@@ -280,49 +261,117 @@ def candidates(prints: DataFrame) -> DataFrame:
     total, keys = sizes.agg(F.sum("n"), F.count(F.lit(1))).first()
     chunk = max(LEAST_CHUNK, 4 * (total or 0) // max(1, keys))
     tasks = _dealt(rows.join(F.broadcast(sizes), "key"), "id", chunk).select("key", "i", "j", "value", "id", *longs)
-    return tasks.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "value").mapInArrow(_view_task, "a long, b long, apart long").distinct()
+    return tasks.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "value").mapInArrow(_view_task, "a long, b long").distinct()
 
 
-def _thin_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    def solve(block: np.ndarray) -> pa.RecordBatch:
-        points, ends = np.unique(block[:, 2:4], return_inverse=True)
-        ends = ends.reshape(-1, 2)
-        left, keep = np.arange(len(block)), []
-        for _ in range(FORESTS):
-            own = left[nearest_forest(len(points), ends[left, 0], ends[left, 1], block[left, 4])]
-            keep.append(own)
-            left = np.setdiff1d(left, own, assume_unique=True)
-        at = np.concatenate(keep)
-        return pa.RecordBatch.from_arrays([pa.array(block[at, 2]), pa.array(block[at, 3])], names=["a", "b"])
-
-    yield from _by_group(batches, 2, solve)
-
-
-def thinned(pairs: DataFrame) -> DataFrame:
-    """Of candidate pairs (a, b, apart), ``FORESTS`` disjoint forests of the nearest: they join at any distance what all
-    pairs join, so few pairs need the exact check.  A component of many pairs is dealt into parts of bounded size, each of
-    which is thinned by itself."""
-    roots = cut(components(pairs), "pair-roots")
-    placed = cut(pairs.join(roots, pairs["a"] == roots["node"]).select(F.col("root").alias("key"), "a", "b", "apart"), "placed")
-    sizes = cut(placed.groupBy("key").agg(F.count(F.lit(1)).alias("n")), "pair-sizes")
-    part = F.pmod(F.xxhash64("a", "b"), F.ceil(F.col("n") / PART_PAIRS))
-    rows = placed.join(sizes, "key").select("key", part.alias("part"), "a", "b", "apart")
-    return rows.repartition("key", "part").sortWithinPartitions("key", "part").mapInArrow(_thin_task, "a long, b long")
-
-
-def _similar(similarity: float):
+def similar_forest(sign: np.ndarray, side: np.ndarray | None, root: np.ndarray, bodies: list[bytes], similarity: float) -> list[tuple[int, int]]:
+    """Of texts (rows of prints, packed shingles, known components) links that join all that similar pairs join.
+
+    Each pair within ``MOST_APART`` bits is checked exactly unless its texts are joined already; with ``side``, only pairs
+    of different sides.
+    """
+    found, root = [], np.unique(root, return_inverse=True)[1]
+    starts = codes = mark = None
+    for x in range(len(root) - 1):
+        go = root[x + 1 :] != root[x]
+        if side is not None:
+            go &= side[x + 1 :] != side[x]
+        at = x + 1 + np.flatnonzero(go)
+        if len(at):
+            at = at[np.bitwise_count(sign[at] ^ sign[x]).sum(axis=1, dtype=np.int64) <= MOST_APART]
+        if not len(at):
+            continue
+        if starts is None:
+            sets = [np.cumsum(unpack(z)[0], dtype=np.uint64) for z in bodies]
+            starts = np.concatenate([[0], np.cumsum([len(z) for z in sets])])
+            known, codes = np.unique(np.concatenate(sets), return_inverse=True)
+            mark = np.zeros(len(known), bool)
+        size, own = np.diff(starts), codes[starts[x] : starts[x + 1]]
+        at = at[np.minimum(size[at], size[x]) >= similarity * np.maximum(size[at], size[x])]
+        mark[own] = True
+        n = size[at]
+        ends = np.cumsum(n)
+        hits = mark[codes[np.repeat(starts[at] - (ends - n), n) + np.arange(n.sum())]]
+        mark[own] = False
+        upto = np.concatenate([[0], np.cumsum(hits)])
+        both = upto[ends] - upto[ends - n]
+        union = n + size[x] - both
+        for y in at[(both >= similarity * union) & ((both > 0) | (union == 0))]:
+            if root[y] != root[x]:
+                found.append((x, y))
+                root[root == root[y]] = root[x]
+    return found
+
+
+def _check_task(similarity: float):
+    """On rows (family, i, j, own, root, id, s0.., shingles) sorted by family, i, j: links of each pair of chunks."""
+
+    def solve(rows: pa.Table) -> pa.RecordBatch:
+        longs = np.stack([c.to_numpy() for c in rows.columns[:-1]], axis=1)
+        edge = np.flatnonzero((longs[1:, :3] != longs[:-1, :3]).any(axis=1)) + 1
+        sign, links = np.ascontiguousarray(longs[:, 6:]).view(np.uint64), []
+        for lo, hi in zip([0, *edge], [*edge, len(longs)], strict=True):
+            side = longs[lo:hi, 3] if longs[lo, 1] != longs[lo, 2] else None
+            bodies = rows.column(rows.num_columns - 1).slice(lo, hi - lo).to_pylist()
+            links += [(longs[lo + x, 5], longs[lo + y, 5]) for x, y in similar_forest(sign[lo:hi], side, longs[lo:hi, 4], bodies, similarity)]
+        a, b = np.array(links, np.int64).reshape(-1, 2).T
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["a", "b"])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rest = []
         for batch in batches:
-            keep = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                a, b = (np.cumsum(unpack(z.as_py())[0], dtype=np.uint64) for z in (x, y))
-                both = len(np.intersect1d(a, b, assume_unique=True))
-                keep.append(both >= similarity * (len(a) + len(b) - both) and (both > 0 or not len(a) + len(b)))
-            yield pa.RecordBatch.from_arrays(batch.columns[:2], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
+            if not batch.num_rows:
+                continue
+            keys = np.stack([c.to_numpy() for c in batch.columns[:3]], axis=1)
+            last = [c[-1].as_py() for c in rest[-1].columns[:3]] if rest else list(keys[0])
+            new = np.flatnonzero((keys != keys[-1]).any(axis=1))
+            cut_at = new[-1] + 1 if len(new) else 0
+            if len(new) or last != list(keys[-1]):  # the last group may go on in the next batch
+                done = [*rest, batch.slice(0, cut_at)]
+                yield solve(pa.Table.from_batches([b for b in done if b.num_rows]))
+                rest = []
+            rest.append(batch.slice(cut_at))
+        if rest:
+            yield solve(pa.Table.from_batches(rest))
 
     return run
 
 
+def _chunks(rows: int) -> Column:
+    return F.greatest(F.ceil(F.col("n") / rows), F.ceil(F.col("bytes") / (rows * CHUNK_BYTES)))
+
+
+def similar_links(members: DataFrame, similarity: float) -> DataFrame:
+    """Links (a, b) that join what the pairs of ``similarity`` or more within each family join.
+
+    ``members``: (family, id, s0.., shingles).  Families are dealt twice into small chunks and compared inside them, which
+    joins large groups of near copies at linear cost.  Families of one chunk are then done; of the others, those that are
+    not yet one component are compared over all pairs of larger chunks, leaving out pairs that are joined.  No table of
+    pairs is stored, and no pair is left unchecked.
+    """
+    sizes = cut(members.groupBy("family").agg(F.count(F.lit(1)).alias("n"), F.sum(F.octet_length("shingles").cast("long")).alias("bytes")), "families")
+    names = ["family", "i", "j", "own", "root", "id", *(f"s{k}" for k in range(WORDS)), "shingles"]
+
+    def checked(rows: DataFrame) -> DataFrame:
+        rows = rows.select(*names).repartition("family", "i", "j").sortWithinPartitions("family", "i", "j", "own", "id")
+        return cut(rows.mapInArrow(_check_task(similarity), "a long, b long"), "checked")
+
+    dealt = members.join(sizes.withColumn("c", _chunks(FIRST_CHUNK)), "family")
+    dealt = dealt.withColumn("deal", F.explode(F.expr("if(c = 1, array(0L), array(0L, 1L))")))
+    own = F.pmod(F.xxhash64("id", "deal"), "c") * 2 + F.col("deal")
+    first = checked(dealt.withColumn("own", own).withColumns({"i": F.col("own"), "j": F.col("own"), "root": F.col("id")}))
+
+    large = sizes.where(_chunks(FIRST_CHUNK) > 1)
+    if large.isEmpty():
+        return first
+    roots = components(first).select(F.col("node").alias("id"), "root")
+    placed = members.join(large, "family").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
+    several = placed.groupBy("family").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low != high")
+    left = placed.join(several.select("family"), "family", "left_semi").withColumn("c", _chunks(FULL_CHUNK))
+    left = left.withColumn("own", F.pmod(F.xxhash64("id"), "c")).withColumn("x", F.explode(F.expr("sequence(0L, c - 1)")))
+    return first.union(checked(left.withColumns({"i": F.least("x", "own"), "j": F.greatest("x", "own")})))
+
+
 def keep_first(docs: DataFrame, width: int = 5, similarity: float = 0.8) -> DataFrame:
     """Rows of ``docs``, columns unchanged, but of each group of similar texts only the one with the smallest doc_id.
 
@@ -332,12 +381,9 @@ def keep_first(docs: DataFrame, width: int = 5, similarity: float = 0.8) -> Data
     prints = cut(_prints(docs, width), "prints")
     longs = [f"s{k}" for k in range(WORDS)]
     groups = cut(prints.groupBy(*longs).agg(F.min("id").alias("id")), "groups")
-    pairs = cut(thinned(cut(candidates(groups), "candidates")), "pairs")
-    wanted = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-    sets = cut(prints.join(wanted, "id", "left_semi").groupBy("id").agg(F.first("shingles").alias("shingles")), "sets")
-    left, right = sets.toDF("a", "x"), sets.toDF("b", "y")
-    checked = pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(_similar(similarity), "a long, b long")
-    later = components(cut(checked, "checked")).where("node != root").select(F.col("node").alias("id"))
+    families = components(candidates(groups)).select(F.col("node").alias("id"), F.col("root").alias("family"))
+    sets = prints.join(families, "id").groupBy("id", "family").agg(*[F.first(c).alias(c) for c in [*longs, "shingles"]])
+    later = components(similar_links(cut(sets, "sets"), similarity)).where("node != root").select(F.col("node").alias("id"))
     first = groups.select("id").join(later, "id", "left_anti")
     names = [f"`{c}`" for c in docs.columns]
     keyed = docs.withColumn("_sh_id", _keys(docs))
