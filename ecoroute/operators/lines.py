@@ -31,17 +31,24 @@ def slope_of(costs: np.ndarray, how: str) -> np.ndarray:
     the differences cancel out, the widest single difference.
     """
     if how == "pca":
-        return np.linalg.svd(costs - costs.mean(0), full_matrices=False)[2][0]
-    anchor = costs[0] if how == "anchor" else costs[np.argmin(costs.sum(1))]
-    total = (costs - anchor).sum(0)
-    if np.linalg.norm(total) <= EPS * max(1.0, np.abs(costs).max()):
-        apart = costs - anchor
-        total = apart[np.argmax(np.linalg.norm(apart, axis=1))]
+        return signed(np.linalg.svd(costs - costs.mean(0), full_matrices=False)[2][0])
+    apart = costs - (costs[0] if how == "anchor" else costs[np.argmin(costs.sum(1))])
+    return direction(apart.sum(0), apart[np.argmax(np.linalg.norm(apart, axis=1))], np.abs(costs).max())
+
+
+def signed(unit: np.ndarray) -> np.ndarray:
+    """The direction with its largest element positive."""
+    return unit * (np.sign(unit[np.argmax(np.abs(unit))]) or 1.0)
+
+
+def direction(total: np.ndarray, widest: np.ndarray, most: float) -> np.ndarray:
+    """The slope of summed differences, the widest difference, and the largest cost."""
+    if np.linalg.norm(total) <= EPS * max(1.0, most):
+        total = widest
     if abs(total[0]) > EPS * max(1.0, np.abs(total).max()):
         return total / total[0]
     size = np.linalg.norm(total)
-    unit = total / size if size else total
-    return unit * (np.sign(unit[np.argmax(np.abs(unit))]) or 1.0)
+    return signed(total / size if size else total)
 
 
 @dataclass

@@ -1,8 +1,8 @@
 """Regimes of every supported path at once.
 
 ``fit`` hands each path's cost vectors to the numeric kernel, one group per path.  A path's group is as large as its
-support, so paths beyond ``max_group`` trips go to ``fit_rounds`` instead, where each round is a join and an aggregation
-and no task ever holds a path's trips.
+support, so paths beyond ``max_group`` trips go to ``fit_rounds`` instead: the same fit, where each round is a broadcast
+join and aggregations and no task ever holds a path's trips.
 """
 
 from __future__ import annotations
@@ -32,8 +32,8 @@ def _signatures(rows: pd.DataFrame, k: int, f: lines.Fit) -> pd.DataFrame:
     return pd.DataFrame(out, columns=[c.split()[0] for c in SIGNATURE.split(", ")])
 
 
-def fit(subtrips: DataFrame, k: int = 3, how: str = "anchor", max_iter: int = 20, restarts: int = 3, seed: int = 7, least: int = 3, max_group: int = 50_000, rounds: int = 8) -> DataFrame:
-    """Signatures of each path with k regimes (fewer where trips are few)."""
+def fit(subtrips: DataFrame, k: int = 3, how: str = "anchor", max_iter: int = 20, restarts: int = 3, seed: int = 7, least: int = 3, max_group: int = 50_000, rounds: int | None = None) -> DataFrame:
+    """Signatures of each path with k regimes (fewer where trips are few); ``rounds``: ``max_iter`` of paths beyond ``max_group``."""
 
     def one(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("trip_id")
@@ -46,7 +46,7 @@ def fit(subtrips: DataFrame, k: int = 3, how: str = "anchor", max_iter: int = 20
     small = rows.join(large, "path_key", "left_anti").groupBy("path_key").applyInPandas(one, SIGNATURE)
     if large.isEmpty():
         return small
-    return small.unionByName(fit_rounds(rows.join(large, "path_key", "left_semi"), k, rounds))
+    return small.unionByName(fit_rounds(rows.join(large, "path_key", "left_semi"), k, how, rounds or max_iter, restarts, seed, least))
 
 
 def choose_k(subtrips: DataFrame, ks: range = range(1, 6), abs_tol: float = 0.0, delta_share: float = 0.1, pick: str = "current", how: str = "anchor", restarts: int = 3, seed: int = 7) -> DataFrame:
@@ -87,10 +87,11 @@ def first_pairs(subtrips: DataFrame, k: int) -> DataFrame:
     return pair.select("path_key", "path", "regime", F.zip_with(a, b, lambda x, y: (x + y) / 2).alias("base"), v.axpy(a, -1.0, b).alias("slope"))
 
 
-def assign(subtrips: DataFrame, signatures: DataFrame) -> DataFrame:
-    """``subtrips`` with regime, dist and coef of the nearest line of their path (ties: lower number)."""
+def assign(subtrips: DataFrame, signatures: DataFrame, few: bool = False) -> DataFrame:
+    """``subtrips`` with regime, dist and coef of the nearest line of their path (ties: lower number); ``few``: the lines are
+    few enough to broadcast."""
     regs = signatures.groupBy("path_key").agg(F.sort_array(F.collect_list(F.struct("regime", "base", "slope"))).alias("_regs"))
-    rows = subtrips.join(regs, "path_key")
+    rows = subtrips.join(F.broadcast(regs) if few else regs, "path_key")
     near = F.array_min(
         F.transform(
             "_regs",
@@ -122,23 +123,113 @@ def objective(labelled: DataFrame) -> DataFrame:
     return labelled.groupBy("path_key", "path").agg(F.sum("dist").alias("objective"))
 
 
-def fit_rounds(subtrips: DataFrame, k: int, rounds: int, least: int = 3) -> DataFrame:
-    """Signatures after a fixed number of assign-update rounds as joins and aggregations, lineage cut each few rounds."""
-    lines_now = first_pairs(subtrips, k)
-    for r in range(rounds):
-        new = update(assign(subtrips, lines_now)).where(F.col("n_trips") >= least).select("path_key", "path", "regime", "base", "slope")
-        kept = lines_now.join(new.select("path_key", "regime"), ["path_key", "regime"], "left_anti").select(*new.columns)
-        lines_now = new.unionByName(kept)
-        if r % 4 == 3:
-            lines_now = cut(lines_now)
-    labelled = assign(subtrips, lines_now)
-    stats = labelled.groupBy("path_key", "regime").agg(
+def _starts(rows: DataFrame, k: int, restarts: int, seed: int) -> list[dict[int, list[tuple[np.ndarray, np.ndarray]]]]:
+    """For each restart the first lines of each path: the pairs, in their order, that the kernel takes."""
+
+    def orders(sizes: pd.DataFrame) -> pd.DataFrame:
+        rng, n = np.random.default_rng(seed), int(sizes["n"].iloc[0])
+        even = n // 2 * 2
+        parts = [np.arange(n)[:even], *(rng.permutation(n)[:even] for _ in range(restarts - 1))]
+        at = np.arange(even)
+        return pd.concat([pd.DataFrame({"path_key": sizes["path_key"].iloc[0], "restart": r, "pair": at // 2, "side": at % 2, "r": x}) for r, x in enumerate(parts)])
+
+    sizes = rows.groupBy("path_key").agg(F.count(F.lit(1)).alias("n"))
+    order = sizes.groupBy("path_key").applyInPandas(orders, "path_key long, restart int, pair long, side int, r long")
+    ranked = rows.withColumn("r", F.row_number().over(Window.partitionBy("path_key").orderBy("trip_id")).cast("long") - 1)
+    side = lambda k: F.first(F.when(F.col("side") == k, F.col("cost")), ignorenulls=True)
+    pairs = ranked.join(order, ["path_key", "r"]).groupBy("path_key", "restart", "pair").agg(side(0).alias("a"), side(1).alias("b")).where("a != b")
+    pairs = pairs.withColumn("place", F.row_number().over(Window.partitionBy("path_key", "restart").orderBy("pair"))).where(F.col("place") <= k)
+    mean = rows.select("path_key", F.posexplode("cost").alias("pos", "c")).groupBy("path_key", "pos").agg(F.avg("c").alias("c"))
+    mean = mean.groupBy("path_key").agg(F.sort_array(F.collect_list(F.struct("pos", "c")))["c"].alias("mean"))
+    means = {r["path_key"]: (r["n"], np.array(r["mean"])) for r in mean.join(sizes, "path_key").collect()}
+    out: list[dict] = [{} for _ in range(restarts)]
+    for r in pairs.orderBy("path_key", "restart", "place").collect():
+        own = out[r["restart"]].setdefault(r["path_key"], [])
+        if len(own) < max(1, min(k, means[r["path_key"]][0] // 2)):
+            a, b = np.array(r["a"]), np.array(r["b"])
+            own.append(((a + b) / 2, a - b))
+    for state in out:
+        for key, (_, m) in means.items():
+            state.setdefault(key, [(m, np.zeros(len(m)))])
+    return out
+
+
+def _as_rows(spark, state: dict[int, list[tuple[np.ndarray, np.ndarray]]]) -> DataFrame:
+    rows = [(key, s, b.tolist(), m.tolist()) for key, own in state.items() for s, (b, m) in enumerate(own)]
+    return spark.createDataFrame(rows, "path_key long, regime int, base array<double>, slope array<double>")
+
+
+def _moved(labelled: DataFrame, how: str, least: int) -> dict[tuple[int, int], tuple[np.ndarray, np.ndarray]]:
+    """The kernel's update of each regime of ``least`` trips or more, from sums by position."""
+    spark, key = labelled.sparkSession, ["path_key", "regime"]
+    first = F.col("trip_id") if how != "extreme" else F.struct(v.total(F.col("cost")), "trip_id")
+    whole = labelled.groupBy(key).agg(F.count(F.lit(1)).alias("n"), F.min_by("cost", first).alias("anchor"), F.max(F.array_max(F.transform("cost", F.abs))).alias("most"))
+    means: dict = {}
+    for r in labelled.select(*key, F.posexplode("cost").alias("pos", "c")).groupBy(*key, "pos").agg(F.avg("c").alias("c")).orderBy("pos").collect():
+        means.setdefault((r["path_key"], r["regime"]), []).append(r["c"])
+    found = {(r["path_key"], r["regime"]): r for r in whole.where(F.col("n") >= least).collect()}
+    if not found:
+        return {}
+    from_ = [(*at, means[at] if how == "pca" else list(r["anchor"])) for at, r in found.items()]
+    apart = labelled.join(F.broadcast(spark.createDataFrame(from_, "path_key long, regime int, _from array<double>")), key)
+    apart = apart.select(*key, "trip_id", v.axpy(F.col("cost"), -1.0, F.col("_from")).alias("x"))
+    cells = apart.select(*key, "x", F.posexplode("x").alias("i", "c"))
+    sums: dict = {}
+    if how == "pca":
+        cells = cells.select(*key, "i", "c", F.posexplode("x").alias("j", "d")).groupBy(*key, "i", "j").agg(F.sum(F.col("c") * F.col("d")).alias("c")).orderBy("i", "j")
+    else:
+        cells = cells.groupBy(*key, "i").agg(F.sum("c").alias("c")).orderBy("i")
+    for r in cells.collect():
+        sums.setdefault((r["path_key"], r["regime"]), []).append(r["c"])
+    widest = {}
+    if how != "pca":
+        wide = apart.groupBy(key).agg(F.max_by("x", F.struct(v.norm(F.col("x")), -F.col("trip_id"))).alias("x"))
+        widest = {(r["path_key"], r["regime"]): np.array(r["x"]) for r in wide.collect()}
+    out = {}
+    for at, r in found.items():
+        mean = np.array(means[at])
+        if how == "pca":
+            square = np.array(sums[at]).reshape(len(mean), -1)
+            slope = lines.signed(np.linalg.eigh(square)[1][:, -1]) if square.any() else np.eye(len(mean))[0]
+        else:
+            slope = lines.direction(np.array(sums[at]), widest[at], r["most"])
+        out[at] = (mean, slope)
+    return out
+
+
+def fit_rounds(subtrips: DataFrame, k: int, how: str = "anchor", max_iter: int = 20, restarts: int = 3, seed: int = 7, least: int = 3) -> DataFrame:
+    """The kernel's ``fit`` by joins and aggregations: the same starts, update, stop rule and choice of the best state.
+
+    The driver holds k lines and a hash of the labels for each path and round, never trips.
+    """
+    spark, rows = subtrips.sparkSession, cut(subtrips.select("path_key", "path", "trip_id", "cost", "vehicle_factor"))
+    best: dict[int, tuple[float, list]] = {}
+    for state in _starts(rows, k, max(1, restarts), seed):
+        seen: dict[int, set] = {key: set() for key in state}
+        for _ in range(max_iter):
+            labelled = assign(rows, _as_rows(spark, state), few=True)
+            mark = F.struct(F.bit_xor(F.xxhash64("trip_id", "regime")), F.sum(F.hash("trip_id", "regime").cast("long")))
+            for r in labelled.groupBy("path_key").agg(F.sum("dist").alias("sum"), mark.alias("mark")).collect():
+                key, mark_now = r["path_key"], tuple(r["mark"])
+                if key not in best or r["sum"] < best[key][0] * (1 - 1e-12):
+                    best[key] = (r["sum"], list(state[key]))
+                if mark_now in seen[key]:
+                    del state[key]
+                seen[key].add(mark_now)
+            if not state:
+                break
+            active = labelled.where(F.col("path_key").isin(list(state)))
+            for (key, s), line in _moved(active, how, least).items():
+                state[key] = [*state[key][:s], line, *state[key][s + 1 :]]
+    chosen = _as_rows(spark, {key: own for key, (_, own) in best.items()})
+    whole = spark.createDataFrame([(key, x) for key, (x, _) in best.items()], "path_key long, objective double")
+    stats = assign(rows, chosen, few=True).groupBy("path_key", "regime").agg(
         F.count(F.lit(1)).cast("int").alias("n_trips"),
         F.coalesce(F.regr_slope("coef", "vehicle_factor"), F.lit(0.0)).alias("q"),
         F.coalesce(F.regr_intercept("coef", "vehicle_factor"), F.avg("coef")).alias("p"),
     )
-    whole = objective(labelled).select("path_key", "objective")
-    out = lines_now.join(stats, ["path_key", "regime"], "left").join(whole, "path_key").withColumn("k", F.lit(k)).fillna({"n_trips": 0, "p": 0.0, "q": 0.0})
+    paths = rows.groupBy("path_key").agg(F.first("path").alias("path"))
+    out = chosen.join(paths, "path_key").join(stats, ["path_key", "regime"], "left").join(whole, "path_key").withColumn("k", F.lit(k)).fillna({"n_trips": 0, "p": 0.0, "q": 0.0})
     return out.select(*[F.col(c.split()[0]).cast(c.split()[1]) for c in SIGNATURE.split(", ")])
 
 
