@@ -37,13 +37,15 @@ def _counted(rows: DataFrame) -> DataFrame:
     return rows.groupBy("path_key", "path").agg(F.count(F.lit(1)).alias("support")).withColumn("n_segments", F.size("path"))
 
 
-def supported_paths(vectors: DataFrame, beta: int, max_len: int, min_len: int = 2) -> DataFrame:
-    """Paths with at least ``beta`` trips, level by level: a stretch can only be supported if both stretches that lack
+def supported_paths(vectors: DataFrame, beta: int, max_len: int | None = None, min_len: int = 2) -> DataFrame:
+    """Paths with at least ``beta`` trips, up to the first level without any (or ``max_len``), level by level: a stretch can only be supported if both stretches that lack
     one of its ends are, so each level counts only those."""
     held = cut(vectors.select("trip_id", "path"))  # each level reads the paths again, not what made them
     level = cut(support(held, [min_len]).where(F.col("support") >= beta))
     out = level
-    for n in range(min_len + 1, max_len + 1):
+    n = min_len
+    while n != max_len and not level.isEmpty():
+        n += 1
         rows, known = _stretches(held, [n]), level.select("path_key")
         for at in (1, 2):
             rows = rows.withColumn("_k", path_key(F.slice("path", at, n - 1))).join(known.withColumnRenamed("path_key", "_k"), "_k", "left_semi").drop("_k")

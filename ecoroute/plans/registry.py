@@ -199,7 +199,7 @@ _INDEX = _F1 + ", " + _SUBS + f", sup as ({_ALL_SUPPORTS}), idx as (select * fro
 
 @query(_with(_INDEX, f"select {_LABEL} as path, cast(n as integer) as n_segments, support from idx"))
 def supported_beta20(spark, sf):
-    rows = mining.supported_paths(_vectors(spark, sf), BETA, 6)
+    rows = mining.supported_paths(_vectors(spark, sf), BETA)
     return rows.select(pf.label(F.col("path")).alias("path"), "n_segments", "support")
 
 
@@ -242,7 +242,7 @@ def _requests(spark: SparkSession, sf: str) -> DataFrame:
 
 @query(_with(_INDEX, _REQ, _WIN, 'select path_id, cast(start as integer) as start, cast("end" as integer) as "end" from win'))
 def coarsest_windows(spark, sf):
-    index = mining.supported_paths(_vectors(spark, sf), BETA, 6)
+    index = mining.supported_paths(_vectors(spark, sf), BETA)
     return mining.windows(_requests(spark, sf), index).select("path_id", "start", "end")
 
 
@@ -253,13 +253,13 @@ cls as (select req.path_id, coalesce(n_windows, 0) as n_windows, coalesce(a = 1
 
 @query(_with(_INDEX, _REQ, _WIN, _VALID, "select path_id, n_windows, is_valid from cls"))
 def chain_valid(spark, sf):
-    requests, index = _requests(spark, sf), mining.supported_paths(_vectors(spark, sf), BETA, 6)
+    requests, index = _requests(spark, sf), mining.supported_paths(_vectors(spark, sf), BETA)
     return mining.chain_check(requests, mining.windows(requests, index)).select("path_id", "n_windows", "is_valid")
 
 
 @query(_with(_INDEX, _REQ, _WIN, _VALID, "select path_class, count(*) as n_paths from (select case when is_valid and n_windows = 1 then 'supported' when is_valid then 'stitched' else 'sparse' end as path_class from cls) x group by path_class"))
 def path_classes(spark, sf):
-    index = mining.supported_paths(_vectors(spark, sf), BETA, 6)
+    index = mining.supported_paths(_vectors(spark, sf), BETA)
     return mining.classify(_requests(spark, sf), index).groupBy("path_class").agg(F.count(F.lit(1)).alias("n_paths"))
 
 
