@@ -26,6 +26,8 @@ import regex
 import xxhash
 from pyspark.sql import DataFrame
 
+from ecoroute.llm.common import slices
+
 #: Fixed value: Unicode white space, which is what the tokenizers' own pattern means by it.
 _SPACE = r"\t-\r\x20\x85\xa0  -     　"
 #: Pre-tokens in one generation of a worker's memo.
@@ -250,8 +252,8 @@ def encode(docs: DataFrame, rank_file: str, pattern: str) -> DataFrame:
         own = _own(("encode", rank_file), lambda: TwoTier.from_file(rank_file, pattern))
         names = ["doc_id", "n_tokens", "ids", "ids_sha256", "decoded_sha256"]
         for batch in batches:
-            for at in range(0, len(batch), 500):
-                part = batch.slice(at, 500)
+            for a, b in slices(batch.column(1)):
+                part = batch.slice(a, b - a)
                 rows = [own.encode(t.as_py() or "") for t in part.column(1)]
                 said = [hashlib.sha256(" ".join(map(own.text_of.__getitem__, ids)).encode()).hexdigest() for ids in rows]
                 back = [hashlib.sha256(own.decode(ids)).hexdigest() for ids in rows]

@@ -20,9 +20,11 @@ _written: list[tuple[SparkSession, str]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``, or in tests one of our own."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``; on a single machine, as in tests, one of our own."""
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         found = tempfile.mkdtemp(prefix="shared-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
@@ -95,6 +97,19 @@ def word_array(text: Column) -> Column:
     return F.when(F.length(bare) == 0, F.array().cast("array<string>")).otherwise(F.split(bare, f"{SPACE_CLASS}+", -1))
 
 
+def slices(column, size: int = 4 << 20):
+    """(from, to) of runs of a text column's rows with about ``size`` bytes: what a Python stage takes, and gives, at once."""
+    at = held_bytes = 0
+    for k, x in enumerate(column):
+        n = len(x.as_buffer()) if x.is_valid else 0
+        if held_bytes and held_bytes + n > size:
+            yield at, k
+            at, held_bytes = k, 0
+        held_bytes += n
+    if at < len(column):
+        yield at, len(column)
+
+
 def text_volume(docs: DataFrame, col: str = "text") -> tuple[int, int]:
     """(rows, UTF-8 bytes): one cheap pass that sizes the partitions of later ones."""
     n, size = docs.agg(F.count(F.lit(1)), F.sum(F.octet_length(F.col(col)).cast("long"))).first()
