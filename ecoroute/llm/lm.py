@@ -1,17 +1,22 @@
-"""Language-model scoring with an n-gram trie in Elias-Fano levels.
-
-Training counts words and word pairs of all training texts.  A task counts its own part, and sends each shard of the
-hash space its distinct keys and counts as sorted, compressed arrays; shards add them up.  Pairs seen at least
-``MIN_PAIR`` times make the second level.
-
-Files (in the shared folder, one for each level and shard, memory-mapped by scorers):
-* level 1: word hashes (Elias-Fano), exact counts (a byte, larger ones aside), quantised back-off weights;
-* level 2: pairs as context (the word hash's upper half) and successor (relative to its context), Elias-Fano coded, so
-  that a context's successors lie together; counts quantised to a byte.
-A pair's probability is interpolated absolute discounting: (c - D) / c(context) + weight(context) * p(word), where
-p(word) = (c + 1) / (N + V + 1).  Levels are sharded by the successor's hash: no context can fill one shard.
-
-Words are told apart by 64-bit hashes; contexts in level 2 by 32 bits, successors by 32 more.
+"""Language-model scoring with an n-gram trie of order three in Elias-Fano levels.
+
+One pass over the training texts counts words, pairs and triples, all of them.  A task counts its own part and sends each
+shard its share as sorted, compressed arrays; the task of a shard adds up what all tasks sent it and writes its levels.
+
+Levels (files in the shared folder, memory-mapped by scorers).  A word is told apart by 64 bits of hash; a pair is in the
+shard of its first word (and ``FAN`` parts of its second, so that a common word's pairs are spread); a triple is in the
+shard of its first two words:
+* words: hashes (Elias-Fano) with exact counts; back-off weights in a file of their own;
+* contexts: words that start a pair (Elias-Fano), a monotone pointer from each to its range of pairs;
+* pairs: the second word, as ``KEY_BITS`` of hash relative to its context (the context's place above them makes the whole
+  level rise), quantised counts, quantised back-off weights, a monotone pointer to the range of triples;
+* triples: the third word relative to its pair, and quantised smoothed probabilities.
+A query finds the context's place, reads its range from the pointers, and searches the successor inside that range.
+
+Probabilities are interpolated absolute discounting down to the add-one word distribution, each level normalised:
+p(w) = (c(w) + 1) / (N + V + 1), one share being left for words never seen;
+p(w | v) = (c(v, w) - D) / c(v) + weight(v) p(w) with weight(v) = D * successors(v) / c(v), and alike for (u, v).
+A text's first token follows an end, and has no triple.
 
 Defined results: null and empty texts are one end token; texts are taken whole; rows that repeat count each; no training
 rows: N = V = 0 and every token has probability 1; columns beside ``doc_id`` and ``text`` are dropped.
@@ -32,108 +37,145 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ecoroute.llm.common import fresh_path, text_bytes, text_volume
+from ecoroute.llm.common import cut, fresh_path, slices, text_bytes, text_volume
 from ecoroute.llm.packing import EliasFano, pack, rises, spread, unpack
 
-MIN_PAIR, DISCOUNT = 2, 0.75
-#: Text bytes for each shard of a level; tokens that a task counts before it sends.
-SHARD_BYTES, FLUSH = 32 << 20, 2_000_000
-#: Text bytes and tokens taken at once.
-SLICE_BYTES, BATCH = 4 << 20, 1_000_000
+DISCOUNT = 0.75
+#: Text bytes for each shard, and the parts over which one first word's pairs are spread.
+SHARD_BYTES, FAN = 16 << 20, 16
+#: Tokens that a task counts before it sends, fewer than 2 ** 21: three places in a block's words make one number.
+BLOCK = 2_000_000
+_PLACE = np.uint64(21)
+#: Bits of a successor's hash, relative to its context.
+KEY_BITS = 40
 END = np.uint64(xxhash.xxh64_intdigest(b"\n"))
-_SENT = "kind int, shard long, body binary"
+_SENT = "kind int, shard int, body binary"
 _HALF = np.uint64(32)
-#: Codes of pair counts: 0..127 stand for themselves + MIN_PAIR, higher ones for powers.
-_PLAIN, _GROWTH = 128, 1.12
-#: Back-off weights in steps of a decade's 1/64.
-_STEP = 64
-
-
-def pair_keys(first: np.ndarray, second: np.ndarray) -> np.ndarray:
-    """Context in the upper half, its successor relative to it in the lower."""
-    successor = spread(first * np.uint64(0x9E3779B97F4A7C15) + second) >> _HALF
-    return (first >> _HALF << _HALF) | successor
-
-
-def slices(column: pa.ChunkedArray) -> Iterator[tuple[int, int]]:
-    """(from, to) of runs of rows with about ``SLICE_BYTES`` of text."""
-    sizes = [len(x.as_buffer()) if x.is_valid else 0 for x in column]
-    at, size = 0, 0
-    for k, n in enumerate(sizes):
-        if size and size + n > SLICE_BYTES:
-            yield at, k
-            at, size = k, 0
-        size += n
-    if at < len(sizes):
-        yield at, len(sizes)
-
-
-def tokens_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(hash of each token, tokens of each text, hash of the token before; an end stands before each text)."""
-    words = [x.as_py().lower().split() for x in column]
+#: Codes of counts: exact below, powers above; of probabilities and weights: steps of a decade.
+_PLAIN, _GROWTH, _STEP = 1 << 15, 1.0005, 4096
+
+
+def tokens_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """(hash of each token, tokens of each text): words, then an end."""
+    words = [(x.as_py() or b"").lower().split() for x in column]
     sizes = np.array([len(w) + 1 for w in words], np.int64)
     flat = pa.array([w for ws in words for w in (*ws, b"\n")], pa.binary()).dictionary_encode()
     known = np.array([xxhash.xxh64_intdigest(w) for w in flat.dictionary.to_pylist()], np.uint64)
-    h = known[flat.indices.to_numpy(zero_copy_only=False)] if len(flat) else np.zeros(0, np.uint64)
-    return h, sizes, np.concatenate([[END], h[:-1]]) if len(h) else h
+    return (known[flat.indices.to_numpy(zero_copy_only=False)] if len(flat) else np.zeros(0, np.uint64)), sizes
 
 
-def _sharded(kind: int, keys: np.ndarray, counts: np.ndarray, owner: np.ndarray) -> list[tuple]:
-    order = np.argsort(owner, kind="stable")
-    keys, counts, owner = keys[order], counts[order], owner[order]
-    at = np.flatnonzero(np.concatenate([[True], owner[1:] != owner[:-1]])) if len(owner) else []
-    ends = [*at[1:], len(owner)]
-    return [(kind, int(owner[a]), pack(rises(keys[a:b]), counts[a:b])) for a, b in zip(at, ends, strict=True)]
+@dataclass
+class Grams:
+    """A block of tokens as places in its distinct ``words``: token, the one before, the one before that; ``first`` marks the
+    first token of a text, whose predecessor is an end and which has no triple."""
+
+    words: np.ndarray
+    own: np.ndarray
+    before: np.ndarray
+    second: np.ndarray
+    first: np.ndarray
+
+    @property
+    def pairs(self) -> np.ndarray:
+        return (self.before << _PLACE) | self.own
+
+    @property
+    def triples(self) -> np.ndarray:
+        return (self.second << (_PLACE + _PLACE)) | (self.before << _PLACE) | self.own
+
+
+def blocks(h: np.ndarray, sizes: np.ndarray) -> Iterator[Grams]:
+    """The tokens of whole texts, in blocks: a long text goes on in the next one, with its last two tokens before it."""
+    whole = np.concatenate([[END, END], h])
+    first = np.zeros(len(h), bool)
+    first[np.cumsum(sizes) - sizes] = True
+    for at in range(0, len(h), BLOCK):
+        part = whole[at : at + BLOCK + 2]
+        words, place = np.unique(part, return_inverse=True)
+        place = place.astype(np.uint64)
+        yield Grams(words, place[2:], place[1:-1], place[:-2], first[at : at + BLOCK])
+
+
+def shard_of(words: np.ndarray, shards: int) -> np.ndarray:
+    return (((words >> _HALF) * np.uint64(shards)) >> _HALF).astype(np.int64)
+
+
+def pair_shard(first: np.ndarray, second: np.ndarray, shards: int) -> np.ndarray:
+    part = spread(second) % np.uint64(FAN)
+    return shard_of(spread(first * np.uint64(FAN) + part), shards)
+
 
+def _key(words: np.ndarray) -> np.ndarray:
+    return words >> np.uint64(64 - KEY_BITS)
 
-def _rows(rows: list[tuple]) -> pa.Table:
+
+def _rows(rows: list[tuple]) -> pa.RecordBatch:
     columns = list(zip(*rows, strict=True)) or [()] * 3
-    return pa.table([pa.array(c, k) for c, k in zip(columns, (pa.int32(), pa.int64(), pa.binary()), strict=True)], names=["kind", "shard", "body"])
+    kinds = (pa.int32(), pa.int32(), pa.binary())
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["kind", "shard", "body"])
 
 
-def shard_of(words_or_pairs: np.ndarray, kind: int, shards: int) -> np.ndarray:
-    """Words by their hash; pairs by the successor's half, which no common context can fill."""
-    x = words_or_pairs if kind == 0 else (words_or_pairs & np.uint64(0xFFFFFFFF)) << _HALF
-    return ((x >> _HALF) * np.uint64(shards)) >> _HALF
+def _parts(owner: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
+    """(order that sorts by owner and keeps what it was inside one, where each owner's part starts)."""
+    order = np.argsort(owner, kind="stable")
+    return order, np.searchsorted(owner[order], np.arange(shards + 1))
+
+
+def _message(grams: Grams, shards: int) -> Iterator[tuple]:
+    """One row for each shard: its words and counts; its pairs by first word with their counts and numbers of triples; these."""
+    counts = np.bincount(grams.own.astype(np.int64), minlength=len(grams.words))
+    seen = np.flatnonzero(counts)
+    pairs, pair_counts = np.unique(grams.pairs, return_counts=True)
+    triples, triple_counts = np.unique(grams.triples[~grams.first], return_counts=True)
+    left, right = (pairs >> _PLACE).astype(np.int64), (pairs & ((np.uint64(1) << _PLACE) - np.uint64(1))).astype(np.int64)
+    # a block that goes on in a text starts with a triple whose pair was counted by the block before
+    context = triples >> _PLACE
+    missing = np.setdiff1d(context, pairs)
+    if len(missing):
+        pairs, at = np.unique(np.concatenate([pairs, missing]), return_index=True)
+        pair_counts = np.concatenate([pair_counts, np.zeros(len(missing), np.int64)])[at]
+        left, right = (pairs >> _PLACE).astype(np.int64), (pairs & ((np.uint64(1) << _PLACE) - np.uint64(1))).astype(np.int64)
+    parent = np.searchsorted(pairs, context)
+    children = np.bincount(parent, minlength=len(pairs))
+    third = (triples & ((np.uint64(1) << _PLACE) - np.uint64(1))).astype(np.int64)
+    word_owner = shard_of(grams.words[seen], shards)
+    pair_owner = pair_shard(grams.words[left], grams.words[right], shards)
+    (w, w_at), (p, p_at), (t, t_at) = (_parts(x, shards) for x in (word_owner, pair_owner, pair_owner[parent]))
+    for s in range(shards):
+        own, two, three = w[w_at[s] : w_at[s + 1]], p[p_at[s] : p_at[s + 1]], t[t_at[s] : t_at[s + 1]]
+        if len(own) or len(two):
+            yield 0, s, pack(
+                rises(grams.words[seen][own]), counts[seen][own].astype(np.uint32),
+                rises(grams.words[left[two]]), _key(grams.words[right[two]]), pair_counts[two].astype(np.uint32), children[two].astype(np.uint32),
+                _key(grams.words[third[three]]), triple_counts[three].astype(np.uint32),
+            )
 
 
 def _count_task(shards: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
+        held: list[tuple[np.ndarray, np.ndarray]] = []
 
         def send() -> Iterator[pa.RecordBatch]:
-            rows = []
-            for kind in (0, 1):
-                keys, counts = np.unique(np.concatenate([x[kind] for x in held]), return_counts=True)
-                rows += _sharded(kind, keys, counts.astype(np.uint32), shard_of(keys, kind, shards))
+            h, sizes = (np.concatenate([x[k] for x in held]) for k in (0, 1))
             held.clear()
-            yield from _rows(rows).to_batches()
+            for grams in blocks(h, sizes):
+                yield _rows(list(_message(grams, shards)))
 
-        n = 0
         for batch in batches:
             for a, b in slices(batch.column(0)):
-                h, _, before = tokens_of(batch.column(0).slice(a, b - a))
-                held.append((h, pair_keys(before, h)))
-                n += len(h)
-                if n >= FLUSH:
+                held.append(tokens_of(batch.column(0).slice(a, b - a)))
+                if sum(len(h) for h, _ in held) >= BLOCK:
                     yield from send()
-                    n = 0
         if held:
             yield from send()
 
     return run
 
 
-def _added(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct keys and their summed counts over all that was sent."""
-    sent = [unpack(x.as_py()) for x in table.column("body")]
-    keys = np.concatenate([np.cumsum(x[0], dtype=np.uint64) for x in sent])
-    counts = np.concatenate([x[1] for x in sent]).astype(np.uint64)
-    del sent
-    order = np.argsort(keys)
-    keys, counts = keys[order], counts[order]
-    at = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
-    return keys[at], np.add.reduceat(counts, at)
+def _added(keys: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(distinct keys, their summed counts, the place of each key among them)."""
+    distinct, place = np.unique(keys, return_inverse=True)
+    return distinct, np.bincount(place, counts, len(distinct)).astype(np.int64), place
 
 
 def store(root: str, name: str, arrays: list[np.ndarray]) -> None:
@@ -189,64 +231,91 @@ def mapped(root: str, name: str) -> list[np.ndarray]:
     return out
 
 
-def _level(values: np.ndarray) -> list[np.ndarray]:
-    n, low, upper, lower = EliasFano.arrays(values)
-    return [np.array([n, low], np.int64), upper, lower]
+def count_codes(counts: np.ndarray) -> np.ndarray:
+    power = _PLAIN + np.floor(np.log(np.maximum(counts, 1) / _PLAIN) / np.log(_GROWTH) + 0.5)
+    return np.where(counts < _PLAIN, counts, np.clip(power, _PLAIN, 65535)).astype(np.uint16)
+
+
+def counts_of(codes: np.ndarray) -> np.ndarray:
+    return np.where(codes < _PLAIN, codes, _PLAIN * _GROWTH ** (codes - float(_PLAIN)))
 
 
-def pair_codes(counts: np.ndarray) -> np.ndarray:
-    plain = counts - MIN_PAIR
-    power = _PLAIN + np.floor(np.log(np.maximum(counts, 1) / (MIN_PAIR + _PLAIN)) / np.log(_GROWTH) + 0.5)
-    return np.where(plain < _PLAIN, plain, np.clip(power, _PLAIN, 255)).astype(np.uint8)
+def log_codes(shares: np.ndarray) -> np.ndarray:
+    """Codes of numbers from 0 (exclusive) to 1."""
+    return np.clip(np.round(-np.log10(shares) * _STEP), 0, 65535).astype(np.uint16)
 
 
-def _pair_values() -> np.ndarray:
-    """Discounted count of each code."""
-    k = np.arange(256)
-    return np.where(k < _PLAIN, k + MIN_PAIR, (MIN_PAIR + _PLAIN) * _GROWTH ** (k - _PLAIN)) - DISCOUNT
+def shares_of(codes: np.ndarray) -> np.ndarray:
+    return 10.0 ** (codes / -float(_STEP))
 
 
-def _pairs_task(root: str, shards: int):
-    def run(table: pa.Table) -> pa.Table:
-        """Adds up one shard's pairs, stores its level 2, and sends level 1 what each context keeps."""
-        shard = table.column("shard")[0].as_py()
-        keys, counts = _added(table)
-        often = counts >= MIN_PAIR
-        keys, counts = keys[often], counts[often].astype(np.int64)
-        codes = pair_codes(counts)
-        store(root, f"pairs-{shard}", [*_level(keys), codes])
-        if not len(keys):
-            return _rows([])
-        context = keys >> _HALF
-        at = np.flatnonzero(np.concatenate([[True], context[1:] != context[:-1]]))
-        mass = np.add.reduceat(_pair_values()[codes], at)
-        own = context[at] << _HALF
-        return _rows(_sharded(2, own, mass, shard_of(own, 0, shards)))
+def _ranges(starts_of: np.ndarray, n: int) -> list[np.ndarray]:
+    """Monotone pointers: for each of n parents the first place of its children, and an end."""
+    return EliasFano.arrays(np.searchsorted(starts_of, np.arange(n + 1)).astype(np.uint64))
+
+
+def _shard_task(root: str, shards: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Adds up what one shard was sent and stores its levels; sends word shards the successors of their words here (kind 1),
+        and the driver how many words and tokens it has (kind 2)."""
+        sent, shard = [], None
+        for batch in batches:
+            for s, body in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                shard = s
+                sent.append(unpack(body))
+        if shard is None:
+            return
+        words, counts, _ = _added(np.concatenate([np.cumsum(x[0], dtype=np.uint64) for x in sent]), np.concatenate([x[1] for x in sent]))
+        large = np.flatnonzero(counts >= 65535)
+        store(root, f"words-{shard}", [*EliasFano.arrays(words), np.minimum(counts, 65535).astype(np.uint16), large, counts[large]])
+
+        first = np.concatenate([np.cumsum(x[2], dtype=np.uint64) for x in sent])
+        contexts, place = np.unique(first, return_inverse=True)
+        bits = np.uint64(KEY_BITS)
+        pairs, pair_counts, at = _added((place.astype(np.uint64) << bits) | np.concatenate([x[3] for x in sent]), np.concatenate([x[4] for x in sent]))
+        parent = np.repeat(at, np.concatenate([x[5] for x in sent]).astype(np.int64))
+        third, triple_counts = (np.concatenate([x[k] for x in sent]) for k in (6, 7))
+        del sent, first
+        triples, triple_counts, _ = _added((parent.astype(np.uint64) << bits) | third, triple_counts)
+        above = (triples >> bits).astype(np.int64)
+        after = np.bincount(above, triple_counts, len(pairs))  # how often a pair goes on
+        kinds = np.bincount(above, minlength=len(pairs))
+        weight = np.where(kinds > 0, DISCOUNT * kinds / np.maximum(after, 1), 1.0)
+        own = (pairs >> bits).astype(np.int64)
+        store(
+            root, f"grams-{shard}",
+            [*EliasFano.arrays(contexts), *_ranges(own, len(contexts)),
+             *EliasFano.arrays(pairs), count_codes(pair_counts), log_codes(weight), *_ranges(above, len(pairs)),
+             *EliasFano.arrays(triples), log_codes((triple_counts - DISCOUNT) / after[above])],
+        )
+        successors = np.bincount(own, minlength=len(contexts))
+        order, edges = _parts(shard_of(contexts, shards), shards)
+        rows = [(2, shard, pack(np.array([len(words), counts.sum()], np.int64)))]
+        for s in range(shards):
+            if len(mine := order[edges[s] : edges[s + 1]]):
+                rows.append((1, s, pack(rises(contexts[mine]), successors[mine])))
+        yield _rows(rows)
 
     return run
 
 
-def _words_task(root: str):
-    def run(table: pa.Table) -> pa.Table:
-        """Adds up one shard's words and stores its level 1; sends the driver how many words and tokens it has."""
-        shard = table.column("shard")[0].as_py()
-        kinds = table.column("kind").to_numpy()
-        mine = table.filter(pa.array(kinds == 0))
-        if not len(mine):
-            return pa.table({"n_words": pa.array([], pa.int64()), "n_tokens": pa.array([], pa.int64())})
-        keys, counts = _added(mine)
-        kept = np.zeros(len(keys))
-        context = keys >> _HALF
-        for body in table.filter(pa.array(kinds == 2)).column("body"):
-            own, mass = unpack(body.as_py())
-            own = np.cumsum(own, dtype=np.uint64) >> _HALF
-            place = np.minimum(np.searchsorted(own, context), len(own) - 1)
-            kept += np.where(own[place] == context, mass[place], 0)
-        weight = np.clip(1 - kept / counts, 1e-3, 1)
-        codes = np.clip(np.round(-np.log10(weight) * _STEP), 0, 255).astype(np.uint8)
-        large = np.flatnonzero(counts >= 255)
-        store(root, f"words-{shard}", [*_level(keys), np.minimum(counts, 255).astype(np.uint8), codes, large, counts[large]])
-        return pa.table({"n_words": pa.array([len(keys)], pa.int64()), "n_tokens": pa.array([int(counts.sum())], pa.int64())})
+def _weight_task(root: str):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Adds up the successors of one shard's words, and stores the words' back-off weights."""
+        sent, shard = [], None
+        for batch in batches:
+            for s, body in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                shard = s
+                sent.append(unpack(body))
+        if shard is None:
+            return
+        level = Words(root, shard)
+        keys, successors, _ = _added(np.concatenate([np.cumsum(x[0], dtype=np.uint64) for x in sent]), np.concatenate([x[1] for x in sent]))
+        place = level.keys.find(keys)
+        weight = np.ones(level.keys.n)
+        weight[place] = DISCOUNT * successors / level.counts(place)
+        store(root, f"weights-{shard}", [log_codes(weight)])
+        yield _rows([(3, shard, b"")])
 
     return run
 
@@ -260,56 +329,123 @@ class Model:
 
 
 def train(docs: DataFrame) -> Model:
-    """Counts all of ``docs`` and stores the levels in the shared folder."""
+    """Counts all of ``docs`` in one pass and stores the levels in the shared folder."""
     spark = docs.sparkSession
     _, size = text_volume(docs)
     shards, root = max(1, -(-size // SHARD_BYTES)), fresh_path(spark, "lm")
     sent = docs.select(text_bytes().alias("text")).mapInArrow(_count_task(shards), _SENT)
-    pairs, words = _pairs_task(root, shards), _words_task(root)
-    contexts = sent.where("kind = 1").groupBy("shard").applyInArrow(lambda t: pairs(t), _SENT)
-    level1 = sent.where("kind = 0").unionByName(contexts).groupBy("shard")
-    sizes = level1.applyInArrow(lambda t: words(t), "n_words long, n_tokens long").agg(F.sum("n_words"), F.sum("n_tokens")).first()
-    return Model(root, shards, sizes[0] or 0, sizes[1] or 0)
+    built = cut(sent.repartitionById(shards, F.col("shard")).mapInArrow(_shard_task(root, shards), _SENT), "lm-built")
+    sizes = [unpack(bytes(r["body"]))[0] for r in built.where("kind = 2").select("body").collect()]
+    built.where("kind = 1").repartitionById(shards, F.col("shard")).mapInArrow(_weight_task(root), _SENT).count()
+    return Model(root, shards, int(sum(x[0] for x in sizes)), int(sum(x[1] for x in sizes)))
+
+
+class Words:
+    """A shard's words."""
+
+    def __init__(self, root: str, shard: int):
+        got = mapped(root, f"words-{shard}")
+        self.keys, (self.small, self.large, self.big) = EliasFano.of(got) if got else EliasFano.of(EliasFano.arrays(np.zeros(0, np.uint64))), got[3:] or [np.zeros(0, np.int64)] * 3
+        weights = mapped(root, f"weights-{shard}")
+        self.weights = weights[0] if weights else None
+
+    def counts(self, place: np.ndarray) -> np.ndarray:
+        c = self.small[place].astype(np.int64)
+        over = c == 65535
+        c[over] = self.big[np.searchsorted(self.large, place[over])]
+        return c
+
+
+class Level:
+    """A shard's contexts, pairs and triples."""
+
+    def __init__(self, got: list[np.ndarray]):
+        self.contexts, self.to_pairs, self.pairs = (EliasFano.of(got[k : k + 3]) for k in (0, 3, 6))
+        self.counts, self.weights = got[9:11]
+        self.to_triples, self.triples = EliasFano.of(got[11:14]), EliasFano.of(got[14:17])
+        self.shares = got[17]
+
+    @staticmethod
+    def below(pointers: EliasFano, level: EliasFano, parent: np.ndarray, word: np.ndarray) -> np.ndarray:
+        """Place of each successor in its parent's range, -1 where there is none."""
+        out = np.full(len(parent), -1, np.int64)
+        known = np.flatnonzero(parent >= 0)
+        if len(known):
+            own = parent[known]
+            lo, hi = (pointers.value(x).astype(np.int64) for x in (own, own + 1))
+            out[known] = level.successor(lo, hi, (own.astype(np.uint64) << np.uint64(KEY_BITS)) | _key(word[known]))
+        return out
 
 
 class Trie:
     """A worker's view of a stored model."""
 
     def __init__(self, model: Model):
-        self.model, self.files, self.values = model, {}, _pair_values()
-
-    def _file(self, name: str) -> tuple[EliasFano, list[np.ndarray]] | None:
-        if name not in self.files:
-            got = mapped(self.model.root, name)
-            self.files[name] = (EliasFano(int(got[0][0]), int(got[0][1]), got[1], got[2]), got[3:]) if got else None
-        return self.files[name]
-
-    def _by_shard(self, kind: int, keys: np.ndarray) -> Iterator[tuple[tuple, np.ndarray, np.ndarray]]:
-        owner = shard_of(keys, kind, self.model.shards)
-        order = np.argsort(owner, kind="stable")
-        edges = np.searchsorted(owner[order], np.arange(self.model.shards + 1, dtype=np.uint64))
-        for s in range(self.model.shards):
-            own = order[edges[s] : edges[s + 1]]
-            if len(own) and (f := self._file(f"{('words', 'pairs')[kind]}-{s}")):
-                place = f[0].find(keys[own])
-                yield f[1], own[place >= 0], place[place >= 0]
+        self.model, self.word_files, self.gram_files = model, {}, {}
+        self.total = max(1, model.n_tokens + model.n_words + 1)
+
+    def _words(self, s: int) -> Words:
+        if s not in self.word_files:
+            self.word_files[s] = Words(self.model.root, s)
+        return self.word_files[s]
+
+    def _grams(self, s: int) -> Level | None:
+        if s not in self.gram_files:
+            got = mapped(self.model.root, f"grams-{s}")
+            self.gram_files[s] = Level(got) if got else None
+        return self.gram_files[s]
+
+    def _by_shard(self, owner: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+        order, edges = _parts(owner, self.model.shards)
+        for s in np.flatnonzero(np.diff(edges)):
+            yield int(s), order[edges[s] : edges[s + 1]]
 
     def words(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(exact count, back-off weight) of each word hash; 0 and 1 for unknown ones."""
         counts, weights = np.zeros(len(keys), np.int64), np.ones(len(keys))
-        for (small, codes, large, big), own, place in self._by_shard(0, keys):
-            c = small[place].astype(np.int64)
-            over = c == 255
-            c[over] = big[np.searchsorted(large, place[over])]
-            counts[own], weights[own] = c, 10.0 ** (codes[place] / -_STEP)
+        if not self.model.n_words:
+            return counts, weights
+        for s, own in self._by_shard(shard_of(keys, self.model.shards)):
+            level = self._words(s)
+            place = level.keys.find(keys[own])
+            own, place = own[place >= 0], place[place >= 0]
+            if len(own):
+                counts[own] = level.counts(place)
+                if level.weights is not None:
+                    weights[own] = shares_of(level.weights[place])
         return counts, weights
 
-    def pairs(self, keys: np.ndarray) -> np.ndarray:
-        """Discounted count of each pair, 0 for those that level 2 has not."""
-        out = np.zeros(len(keys))
-        for (codes,), own, place in self._by_shard(1, keys):
-            out[own] = self.values[codes[place]]
-        return out
+    def probability(self, grams: Grams) -> tuple[np.ndarray, np.ndarray]:
+        """(count of each token's word, probability of each token after the one or two before it)."""
+        counts, weights = self.words(grams.words)
+        alone = (counts + 1) / self.total
+        if not self.model.n_words:
+            return counts[grams.own.astype(np.int64)], np.ones(len(grams.own))
+        pairs, pair_of = np.unique(np.concatenate([grams.pairs, grams.triples >> _PLACE]), return_inverse=True)
+        triples, triple_of = np.unique(grams.triples, return_inverse=True)
+        mask = (np.uint64(1) << _PLACE) - np.uint64(1)
+        left, right = (pairs >> _PLACE).astype(np.int64), (pairs & mask).astype(np.int64)
+        up, third = np.searchsorted(pairs, triples >> _PLACE), (triples & mask).astype(np.int64)
+        place, count, go_on = np.full(len(pairs), -1, np.int64), np.zeros(len(pairs)), np.ones(len(pairs))
+        share = np.zeros(len(triples))
+        owner = pair_shard(grams.words[left], grams.words[right], self.model.shards)
+        held = {s: own for s, own in self._by_shard(owner[up])}
+        for s, own in self._by_shard(owner):
+            if (level := self._grams(s)) is None:
+                continue
+            found = level.below(level.to_pairs, level.pairs, level.contexts.find(grams.words[left[own]]), grams.words[right[own]])
+            own, found = own[found >= 0], found[found >= 0]
+            place[own], count[own], go_on[own] = found, counts_of(level.counts[found]), shares_of(level.weights[found])
+            if s in held:
+                mine = held[s]
+                found = level.below(level.to_triples, level.triples, place[up[mine]], grams.words[third[mine]])
+                share[mine[found >= 0]] = shares_of(level.shares[found[found >= 0]])
+        before = counts[left]
+        two = np.where(count > 0, (count - DISCOUNT) / np.maximum(before, 1), 0) + weights[left] * alone[right]
+        n = len(grams.own)
+        two = two[pair_of[:n]]
+        three = share[triple_of] + go_on[pair_of[n:]] * two
+        return counts[grams.own.astype(np.int64)], np.where(grams.first, two, three)
 
 
 _loaded: dict[str, Trie] = {}
@@ -322,23 +458,18 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
         if model.root not in _loaded:
             _loaded.clear()
             _loaded[model.root] = Trie(model)
-        trie, total = _loaded[model.root], max(1, model.n_tokens + model.n_words + 1)
+        trie = _loaded[model.root]
         for batch in batches:
             for a, b in slices(batch.column(1)):
-                h, sizes, before = tokens_of(batch.column(1).slice(a, b - a))
-                known, place = np.unique(h, return_inverse=True)
-                counts, weights = trie.words(known)
-                place_before = np.concatenate([[np.searchsorted(known, END)], place[:-1]])
-                base = np.log10((counts + 1) / total)[place]
-                pairs, at = np.unique(pair_keys(before, h), return_inverse=True)
-                seen, context = trie.pairs(pairs)[at], counts[place_before]
-                p = np.where(context > 0, np.minimum(seen, context) / np.maximum(context, 1), 0) + weights[place_before] * (counts[place] + 1) / total
+                h, sizes = tokens_of(batch.column(1).slice(a, b - a))
+                got = [trie.probability(g) for g in blocks(h, sizes)]
+                counts, p = (np.concatenate([x[k] for x in got]) for k in (0, 1))
                 starts = np.cumsum(sizes) - sizes
                 columns = [
                     batch.column(0).slice(a, b - a),
                     pa.array(sizes),
-                    pa.array(np.add.reduceat((counts[place] > 0).astype(np.int64), starts)),
-                    pa.array(np.add.reduceat(base, starts)),
+                    pa.array(np.add.reduceat((counts > 0).astype(np.int64), starts)),
+                    pa.array(np.add.reduceat(np.log10((counts + 1) / trie.total), starts)),
                     pa.array(np.add.reduceat(np.log10(np.minimum(p, 1)), starts)),
                 ]
                 yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_tokens", "n_known", "base_score", "score"])

@@ -45,33 +45,41 @@ def rises(a: np.ndarray) -> np.ndarray:
 
 
 class EliasFano:
-    """Distinct rising 64-bit numbers: high parts as a bit vector (a zero ends each value of the high part, a one stands
-    for each number), low parts packed.  ``find`` gives each number's place: the zeros' ranks bound its range."""
+    """Rising 64-bit numbers, equal ones allowed: high parts as a bit vector (a zero ends each value of the high part, a one
+    stands for each number), low parts packed.  ``value`` reads a place; ``find`` gives a number's place, where the zeros'
+    ranks bound its range; ``successor`` searches ranges that the caller knows."""
 
     def __init__(self, n: int, low_bits: int, upper: np.ndarray, lower: np.ndarray):
         self.n, self.low_bits, self.upper, self.lower = n, low_bits, upper, lower
-        ones = np.bitwise_count(upper).astype(np.int64)
-        self.zeros = np.concatenate([[0], np.cumsum(64 - ones)])
+        self.ones = np.concatenate([[0], np.cumsum(np.bitwise_count(upper).astype(np.int64))])
+        self.zeros = 64 * np.arange(len(upper) + 1) - self.ones
 
     @staticmethod
-    def arrays(values: np.ndarray) -> tuple[int, int, np.ndarray, np.ndarray]:
-        """(n, low bits, upper words, lower words) of rising distinct uint64 numbers."""
-        n = len(values)
-        low = max(1, 64 - max(1, int(n).bit_length()))
+    def arrays(values: np.ndarray) -> list[np.ndarray]:
+        """[(n, low bits), upper words, lower words] of rising uint64 numbers."""
+        n, most = len(values), int(values[-1]) if len(values) else 0
+        low = max(0, most.bit_length() - max(1, n.bit_length()))
         high = (values >> np.uint64(low)).astype(np.int64)
-        bits = np.zeros(-(-(n + (1 << (64 - low)) + 1) // 64) * 64, np.uint8)
+        bits = np.zeros(-(-(n + (most >> low) + 2) // 64) * 64, np.uint8)
         bits[high + np.arange(n)] = 1
         upper = np.packbits(bits, bitorder="little").view(np.uint64)
-        at = np.arange(n, dtype=np.uint64) * np.uint64(low)
-        word, shift = (at >> np.uint64(6)).astype(np.int64), at & np.uint64(63)
-        part = values & ((U1 << np.uint64(low)) - U1)
         lower = np.zeros(n * low // 64 + 2, np.uint64)
-        np.bitwise_or.at(lower, word, part << shift)
-        over = shift + np.uint64(low) > 64
-        np.bitwise_or.at(lower, word[over] + 1, part[over] >> (np.uint64(64) - shift[over]))
-        return n, low, upper, lower
+        if low:
+            at = np.arange(n, dtype=np.uint64) * np.uint64(low)
+            word, shift = (at >> np.uint64(6)).astype(np.int64), at & np.uint64(63)
+            part = values & ((U1 << np.uint64(low)) - U1)
+            np.bitwise_or.at(lower, word, part << shift)
+            over = shift + np.uint64(low) > 64
+            np.bitwise_or.at(lower, word[over] + 1, part[over] >> (np.uint64(64) - shift[over]))
+        return [np.array([n, low], np.int64), upper, lower]
+
+    @staticmethod
+    def of(arrays: list[np.ndarray]) -> EliasFano:
+        return EliasFano(int(arrays[0][0]), int(arrays[0][1]), arrays[1], arrays[2])
 
     def low_of(self, i: np.ndarray) -> np.ndarray:
+        if not self.low_bits:
+            return np.zeros(len(i), np.uint64)
         low = np.uint64(self.low_bits)
         at = i.astype(np.uint64) * low
         word, shift = (at >> np.uint64(6)).astype(np.int64), at & np.uint64(63)
@@ -79,35 +87,57 @@ class EliasFano:
         more = np.where(shift > 0, self.lower[word + 1] << ((np.uint64(64) - shift) & np.uint64(63)), np.uint64(0))
         return (first | more) & ((U1 << low) - U1)
 
-    def after_zeros(self, k: np.ndarray) -> np.ndarray:
-        """Bit position just after the k-th zero (0 for k = 0)."""
-        word = np.searchsorted(self.zeros, k, side="left") - 1
-        word = np.maximum(word, 0)
-        left, x = k - self.zeros[word], ~self.upper[word]
-        at = np.zeros(len(k), np.int64)
+    @staticmethod
+    def _inside(x: np.ndarray, left: np.ndarray) -> np.ndarray:
+        """Bit place of the ``left``-th one (from 1) of each word."""
+        at = np.zeros(len(x), np.int64)
         for half in (32, 16, 8, 4, 2, 1):
             own = np.bitwise_count(x & ((U1 << np.uint64(half)) - U1)).astype(np.int64)
             go = left > own
             left = np.where(go, left - own, left)
             at += np.where(go, half, 0)
             x = np.where(go, x >> np.uint64(half), x)
-        return np.where(k > 0, word * 64 + at + 1, 0)
+        return at
+
+    def after_zeros(self, k: np.ndarray) -> np.ndarray:
+        """Bit position just after the k-th zero (0 for k = 0)."""
+        word = np.maximum(np.searchsorted(self.zeros, k, side="left") - 1, 0)
+        return np.where(k > 0, word * 64 + self._inside(~self.upper[word], k - self.zeros[word]) + 1, 0)
+
+    def value(self, i: np.ndarray) -> np.ndarray:
+        """The number at each place."""
+        word = np.searchsorted(self.ones, i, side="right") - 1
+        high = word * 64 + self._inside(self.upper[word], i + 1 - self.ones[word]) - i
+        return (high.astype(np.uint64) << np.uint64(self.low_bits)) | self.low_of(i)
 
     def find(self, values: np.ndarray) -> np.ndarray:
-        """Place of each value, -1 where it is absent."""
+        """Place of each value, -1 where it is absent (numbers must be distinct)."""
         out = np.full(len(values), -1, np.int64)
-        if not self.n or not len(values):
-            return out
         high = (values >> np.uint64(self.low_bits)).astype(np.int64)
-        want = values & ((U1 << np.uint64(self.low_bits)) - U1)
+        known = np.flatnonzero(high < self.zeros[-1]) if self.n else np.zeros(0, np.int64)
+        high, want = high[known], values[known] & ((U1 << np.uint64(self.low_bits)) - U1)
         lo, hi = self.after_zeros(high) - high, self.after_zeros(high + 1) - high - 1
         live = np.flatnonzero(lo < hi)
-        while len(live):  # binary search in each high part's own range, which a common context can make long
+        while len(live):
             mid = (lo[live] + hi[live]) >> 1
             low = self.low_of(mid)
-            out[live[low == want[live]]] = mid[low == want[live]]
+            out[known[live[low == want[live]]]] = mid[low == want[live]]
             less = low < want[live]
             lo[live] = np.where(less, mid + 1, lo[live])
             hi[live] = np.where(less, hi[live], mid)
             live = live[lo[live] < hi[live]]
         return out
+
+    def successor(self, lo: np.ndarray, hi: np.ndarray, want: np.ndarray) -> np.ndarray:
+        """Place of each wanted number inside [lo, hi), -1 where it is absent."""
+        out, lo, hi = np.full(len(want), -1, np.int64), lo.copy(), hi.copy()
+        live = np.flatnonzero(lo < hi)
+        while len(live):
+            mid = (lo[live] + hi[live]) >> 1
+            got = self.value(mid)
+            out[live[got == want[live]]] = mid[got == want[live]]
+            less = got < want[live]
+            lo[live] = np.where(less, mid + 1, lo[live])
+            hi[live] = np.where(less, hi[live], mid)
+            live = live[lo[live] < hi[live]]
+        return out

@@ -310,26 +310,67 @@ def test_lm_scores(docs, rows, empty):
     c = collections.Counter(w for t in train for w in t)
     n, v = sum(c.values()), len(c)
     pairs = collections.Counter(p for t in train for p in zip([b"\n", *t[:-1]], t, strict=True))
-    kept = collections.Counter()
-    for (a, _), k in pairs.items():
-        kept[a] += k - lm.DISCOUNT if k >= lm.MIN_PAIR else 0
+    triples = collections.Counter(p for t in train for p in zip([b"\n", *t[:-2]], t[:-1], t[1:], strict=False))
+    kinds, goes, goes_kinds = collections.Counter(a for a, _ in pairs), collections.Counter(), collections.Counter(p[:2] for p in triples)
+    for p, k in triples.items():
+        goes[p[:2]] += k
     model = lm.train(docs.where(lm.remainder(7) != 2))
     assert (model.n_tokens, model.n_words) == (n, v)
     got = {r["doc_id"]: r for r in lm.score(docs, model).collect()}
+
+    def after(a, w):
+        alone = (c[w] + 1) / (n + v + 1)
+        return (max(pairs[a, w] - lm.DISCOUNT, 0) + lm.DISCOUNT * kinds[a] * alone) / c[a] if c[a] else alone
+
+    def after_two(a, b, w):
+        return (max(triples[a, b, w] - lm.DISCOUNT, 0) + lm.DISCOUNT * goes_kinds[a, b] * after(b, w)) / goes[a, b] if goes[a, b] else after(b, w)
+
     for i, t in rows:
-        own, total = toks(t), 0.0
-        for a, b in zip([b"\n", *own[:-1]], own, strict=True):
-            pu = (c[b] + 1) / (n + v + 1)
-            k = pairs[a, b]
-            total += math.log10(min(1, (k - lm.DISCOUNT if k >= lm.MIN_PAIR else 0) / c[a] + max(1e-3, 1 - kept[a] / c[a]) * pu) if c[a] else pu)
+        own = toks(t)
+        total = math.log10(after(b"\n", own[0])) + sum(math.log10(after_two(*p)) for p in zip([b"\n", *own[:-2]], own[:-1], own[1:], strict=False))
         assert (got[i]["n_tokens"], got[i]["n_known"]) == (len(own), sum(c[w] > 0 for w in own))
         assert got[i]["base_score"] == pytest.approx(sum(math.log10((c[w] + 1) / (n + v + 1)) for w in own))
-        assert got[i]["score"] == pytest.approx(total, rel=0.05, abs=0.2)
+        quantised = len(own) * 0.5 / lm._STEP  # half a step of a decade for each token
+        assert got[i]["score"] == pytest.approx(total, rel=1e-3, abs=1e-3 + quantised)
+    # after any two words, what all words and the unseen one get is 1
+    trie, hashes = lm.Trie(model), np.array([xxhash.xxh64_intdigest(w) for w in c], np.uint64)
+    often = [p for p, _ in pairs.most_common(5) if p[1] != b"\n"] + [(b"never seen", next(iter(c)))]
+    for a, b in often:
+        two = np.array([xxhash.xxh64_intdigest(a), xxhash.xxh64_intdigest(b)], np.uint64)
+        words, place = np.unique(np.concatenate([hashes, two, [np.uint64(12345)]]), return_inverse=True)
+        every = np.unique(place[np.isin(words[place], np.append(hashes, np.uint64(12345)))]).astype(np.uint64)
+        ones = np.ones(len(every), np.uint64)
+        grams = lm.Grams(words, every, ones * np.uint64(place[len(hashes) + 1]), ones * np.uint64(place[len(hashes)]), np.zeros(len(every), bool))
+        assert trie.probability(grams)[1].sum() == pytest.approx(1, abs=2e-3)
     none = lm.train(empty)
     assert (none.n_tokens, none.n_words) == (0, 0) and lm.score(docs, none).agg(F.max("base_score")).first()[0] == 0
     assert lm.score(empty, model).count() == 0
 
 
+def test_lm_counts_go_on_over_blocks(docs, monkeypatch):
+    """A text longer than a block counts as a whole: the same scores, however the tokens are cut."""
+    from ecoroute.llm import lm
+
+    texts = [t for _, t in [(r["doc_id"], r["text"]) for r in docs.collect()]]
+    h, sizes = lm.tokens_of(pa.array([(t or "").encode() for t in texts], pa.binary()))
+
+    def gathered():
+        pairs, triples = collections.Counter(), collections.Counter()
+        for g in lm.blocks(h, sizes):
+            w = g.words
+            pairs.update(zip(w[g.before.astype(int)].tolist(), w[g.own.astype(int)].tolist(), strict=True))
+            k = ~g.first
+            triples.update(zip(w[g.second[k].astype(int)].tolist(), w[g.before[k].astype(int)].tolist(), w[g.own[k].astype(int)].tolist(), strict=True))
+        return pairs, triples
+
+    whole = gathered()
+    monkeypatch.setattr(lm, "BLOCK", 7)
+    assert gathered() == whole
+    for g in lm.blocks(h, sizes):
+        for row in lm._message(g, 3):
+            assert len(row) == 3
+
+
 def test_elias_fano():
     from ecoroute.llm.packing import EliasFano, pack, rises, unpack
 
@@ -338,8 +379,14 @@ def test_elias_fano():
         v = np.unique(np.concatenate([rng.integers(0, 1 << 64, n, dtype=np.uint64), np.array([0, (1 << 64) - 1] if n == 50 else [], np.uint64)]))
         q = np.concatenate([v, v + np.uint64(1), rng.integers(0, 1 << 64, 100, dtype=np.uint64)])
         at = {int(x): k for k, x in enumerate(v)}
-        assert EliasFano(*EliasFano.arrays(v)).find(q).tolist() == [at.get(int(x), -1) for x in q]
+        assert EliasFano.of(EliasFano.arrays(v)).find(q).tolist() == [at.get(int(x), -1) for x in q]
         assert (np.cumsum(unpack(pack(rises(v)))[0], dtype=np.uint64) == v).all()
+        pointers = np.sort(rng.integers(0, 40, n).astype(np.uint64))  # equal ones, few values
+        for w in (v, pointers):
+            assert (EliasFano.of(EliasFano.arrays(w)).value(np.arange(len(w))) == w).all()
+        lo, hi = np.zeros(len(q), np.int64), np.full(len(q), len(v) // 2)
+        inside = {int(x): k for k, x in enumerate(v[: len(v) // 2])}
+        assert EliasFano.of(EliasFano.arrays(v)).successor(lo, hi, q).tolist() == [inside.get(int(x), -1) for x in q]
 
 
 def test_substring_dedup(docs, rows, empty, monkeypatch):
