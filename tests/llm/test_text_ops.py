@@ -81,6 +81,25 @@ def test_line_dedup(spark, docs, rows, empty):
     assert o.strip(empty, runs.frequent(10)).count() == 0
 
 
+def test_a_batch_meets_the_runs_in_merge_joins(spark, docs):
+    from ecoroute.llm import line_dedup as o
+
+    runs = o.LineRuns(spark, min_docs=3, buckets=2)
+    runs.load(docs, batches=6)
+    assert sorted(level for level, _ in runs.runs) == [0, 0, 1]  # six batches, four of them compacted
+    counts = o.batch_counts(docs.where("doc_id % 2 = 0"))
+    with runs._in_order():
+        plan = runs.fresh(counts)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("SortMergeJoin") == 3 and plan.count("Bucketed: true") == 3
+    one = plan[plan.rindex("SortMergeJoin") :]  # the innermost join: the batch is dealt and sorted, the run is only read
+    assert plan.count("Sort [") == 1 and "Sort [" in one and "Python" not in plan and plan.count("hashpartitioning") == 2
+    settled = {(r["h1"], r["h2"]) for _, t in runs.runs for r in spark.table(t).where("n_docs >= 3").collect()}
+    batch = {(r["h1"], r["h2"]) for r in counts.collect()}
+    assert settled & batch and {(r["h1"], r["h2"]) for r in runs.fresh(counts).collect()} == batch - settled
+    with pytest.raises(ValueError):
+        runs.frequent(4)
+
+
 def test_line_runs_batch_after_batch(spark):
     from ecoroute.llm import line_dedup as o
 
