@@ -53,7 +53,7 @@ class LineRuns:
     they are left out of later batches' runs (with ``min_docs`` 1, every line that is known).
     """
 
-    def __init__(self, spark: SparkSession, fanout: int = 4, min_docs: int = 10, buckets: int = 8):
+    def __init__(self, spark: SparkSession, fanout: int = 4, min_docs: int = 10, buckets: int = 1):
         if fanout < 2:
             raise ValueError("fanout must be 2 or more")
         self.spark, self.fanout, self.min_docs, self.buckets, self.runs = spark, fanout, min_docs, buckets, []
@@ -78,7 +78,7 @@ class LineRuns:
     def load(self, docs: DataFrame, batches: int = 6, min_key: int = 1) -> None:
         """The whole table as ``batches`` batches: one pass over it counts them all, then each is absorbed in turn."""
         size = parts_for(text_volume(docs)[1], FILE_TEXT)
-        self.buckets = self.buckets if self.runs else size
+        self.buckets = self.buckets if self.runs else max(self.buckets, size)
         root = fresh_path(self.spark, "batches")
         batch_counts(docs, min_key, batches).coalesce(size).sortWithinPartitions("batch").write.partitionBy("batch").parquet(root)
         for b in range(batches):
