@@ -15,12 +15,11 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from contextlib import contextmanager
-from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ecoroute.llm.common import LOWER, SPACES, UPPER, fresh_path, parts_for, remove, text_volume, whole_text
+from ecoroute.llm.common import LOWER, SPACES, UPPER, cut, fresh_path, parts_for, remove, text_volume, whole_text
 
 RUN_SCHEMA = "h1 long, h2 long, n_docs long"
 #: Bytes of text behind each file of a run: many small files cost their writers more memory than the rows do.
@@ -73,7 +72,7 @@ class LineRuns:
             self.compact()
 
     def add(self, batch: DataFrame, min_key: int = 1) -> None:
-        self.absorb(batch_counts(batch, min_key))
+        self.absorb(cut(batch_counts(batch, min_key), "batch"))
 
     def load(self, docs: DataFrame, batches: int = 6, min_key: int = 1) -> None:
         """The whole table as ``batches`` batches: one pass over it counts them all, then each is absorbed in turn."""
@@ -126,7 +125,9 @@ class LineRuns:
         self.runs.append((level, table))
 
     def _merged(self, tables: list[str]) -> DataFrame:
-        rows = self.spark.createDataFrame([], RUN_SCHEMA) if not tables else reduce(DataFrame.union, map(self.spark.table, tables))
+        # read as plain files: over a union of bucketed tables Spark 4.1 leaves out the exchange that adds up their rows
+        paths = [self._paths[t] for t in tables]
+        rows = self.spark.read.schema(RUN_SCHEMA).parquet(*paths) if paths else self.spark.createDataFrame([], RUN_SCHEMA)
         return rows.groupBy("h1", "h2").agg(F.sum("n_docs").alias("n_docs"))
 
     def _exists(self, path: str) -> bool:

@@ -87,12 +87,14 @@ def test_a_batch_meets_the_runs_in_merge_joins(spark, docs):
     runs = o.LineRuns(spark, min_docs=3, buckets=2)
     runs.load(docs, batches=6)
     assert sorted(level for level, _ in runs.runs) == [0, 0, 1]  # six batches, four of them compacted
-    counts = o.batch_counts(docs.where("doc_id % 2 = 0"))
+    counts = o.cut(o.batch_counts(docs.where("doc_id % 2 = 0")), "batch")
     with runs._in_order():
         plan = runs.fresh(counts)._jdf.queryExecution().executedPlan().toString()
     assert plan.count("SortMergeJoin") == 3 and plan.count("Bucketed: true") == 3
     one = plan[plan.rindex("SortMergeJoin") :]  # the innermost join: the batch is dealt and sorted, the run is only read
-    assert plan.count("Sort [") == 1 and "Sort [" in one and "Python" not in plan and plan.count("hashpartitioning") == 2
+    assert plan.count("Sort [") == 1 and "Sort [" in one and "Python" not in plan and plan.count("Exchange") == 1
+    for _, t in runs.runs:
+        assert spark.table(t).count() == spark.table(t).select("h1", "h2").distinct().count()
     settled = {(r["h1"], r["h2"]) for _, t in runs.runs for r in spark.table(t).where("n_docs >= 3").collect()}
     batch = {(r["h1"], r["h2"]) for r in counts.collect()}
     assert settled & batch and {(r["h1"], r["h2"]) for r in runs.fresh(counts).collect()} == batch - settled
@@ -355,12 +357,12 @@ def test_lm_scores(docs, rows, empty):
     trie, hashes = lm.Trie(model), np.array([xxhash.xxh64_intdigest(w) for w in c], np.uint64)
     often = [p for p, _ in pairs.most_common(5) if p[1] != b"\n"] + [(b"never seen", next(iter(c)))]
     for a, b in often:
-        two = np.array([xxhash.xxh64_intdigest(a), xxhash.xxh64_intdigest(b)], np.uint64)
-        words, place = np.unique(np.concatenate([hashes, two, [np.uint64(12345)]]), return_inverse=True)
-        every = np.unique(place[np.isin(words[place], np.append(hashes, np.uint64(12345)))]).astype(np.uint64)
-        ones = np.ones(len(every), np.uint64)
-        grams = lm.Grams(words, every, ones * np.uint64(place[len(hashes) + 1]), ones * np.uint64(place[len(hashes)]), np.zeros(len(every), bool))
-        assert trie.probability(grams)[1].sum() == pytest.approx(1, abs=2e-3)
+        start = np.array([xxhash.xxh64_intdigest(a), xxhash.xxh64_intdigest(b)], np.uint64)
+        share = 0.0
+        for h in [*hashes, np.uint64(12345)]:
+            words, places = np.unique(np.append(start, h), return_inverse=True)
+            share += trie.probability(lm.Grams(words, places.astype(np.uint64), np.zeros(1, bool)))[1][0]
+        assert share == pytest.approx(1, abs=2e-3)
     none = lm.train(empty)
     assert (none.n_tokens, none.n_words) == (0, 0) and lm.score(docs, none).agg(F.max("base_score")).first()[0] == 0
     assert lm.score(empty, model).count() == 0
@@ -376,18 +378,18 @@ def test_lm_counts_go_on_over_blocks(docs, monkeypatch):
     def gathered():
         pairs, triples = collections.Counter(), collections.Counter()
         for g in lm.blocks(h, sizes):
-            w = g.words
-            pairs.update(zip(w[g.before.astype(int)].tolist(), w[g.own.astype(int)].tolist(), strict=True))
-            k = ~g.first
-            triples.update(zip(w[g.second[k].astype(int)].tolist(), w[g.before[k].astype(int)].tolist(), w[g.own[k].astype(int)].tolist(), strict=True))
+            w = g.words[g.places.astype(int)].tolist()
+            pairs.update(zip(w[1:-1], w[2:], strict=True))
+            triples.update(x for x, first in zip(zip(w[:-2], w[1:-1], w[2:], strict=True), g.first, strict=True) if not first)
         return pairs, triples
 
     whole = gathered()
     monkeypatch.setattr(lm, "BLOCK", 7)
     assert gathered() == whole
     for g in lm.blocks(h, sizes):
-        for row in lm._message(g, 3):
-            assert len(row) == 3
+        for _, _, body in lm._message(g, 3):
+            sent = lm.unpack(body)
+            assert sent[3].sum() == len(sent[4]) and sent[6].sum() == len(sent[7])
 
 
 def test_elias_fano():
