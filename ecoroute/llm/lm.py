@@ -7,7 +7,7 @@ Levels (files in the shared folder, memory-mapped by scorers).  A word is told a
 shard of its first word (and ``FAN`` parts of its second, so that a common word's pairs are spread); a triple is in the
 shard of its first two words:
 * words: hashes (Elias-Fano) with exact counts; back-off weights in a file of their own;
-* contexts: words that start a pair (Elias-Fano), a monotone pointer from each to its range of pairs;
+* contexts: words that start a pair (``CONTEXT_BITS`` of hash, Elias-Fano), a monotone pointer to each one's range of pairs;
 * pairs: the second word, as ``KEY_BITS`` of hash relative to its context (the context's place above them makes the whole
   level rise), quantised counts, quantised back-off weights, a monotone pointer to the range of triples;
 * triples: the third word relative to its pair, and quantised smoothed probabilities.
@@ -42,15 +42,15 @@ from ecoroute.llm.packing import EliasFano, pack, rises, spread, unpack
 
 DISCOUNT = 0.75
 #: Text bytes for each shard, and the parts over which one first word's pairs are spread.
-SHARD_BYTES, FAN = 16 << 20, 16
+SHARD_BYTES, FAN = 16 << 20, 8
 #: Tokens that a task counts before it sends, fewer than 2 ** 21: three places in a block's words make one number.
 BLOCK = 2_000_000
 _PLACE = np.uint64(21)
-#: Bits of a successor's hash, relative to its context.
-KEY_BITS = 40
+#: Bits of a context's hash, and of a successor's, which is told apart among the successors of its own context only.
+CONTEXT_BITS, KEY_BITS = 48, 28
 END = np.uint64(xxhash.xxh64_intdigest(b"\n"))
 _SENT = "kind int, shard int, body binary"
-_HALF = np.uint64(32)
+_HALF, _MASK = np.uint64(32), (np.uint64(1) << _PLACE) - np.uint64(1)
 #: Codes of counts: exact below, powers above; of probabilities and weights: steps of a decade.
 _PLAIN, _GROWTH, _STEP = 1 << 15, 1.0005, 4096
 
@@ -66,22 +66,21 @@ def tokens_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 @dataclass
 class Grams:
-    """A block of tokens as places in its distinct ``words``: token, the one before, the one before that; ``first`` marks the
-    first token of a text, whose predecessor is an end and which has no triple."""
+    """A block of tokens as places in its distinct ``words``: two tokens that stand before the block, and the block's own;
+    ``first`` marks the first token of a text, whose predecessor is an end and which has no triple."""
 
     words: np.ndarray
-    own: np.ndarray
-    before: np.ndarray
-    second: np.ndarray
+    places: np.ndarray
     first: np.ndarray
 
     @property
-    def pairs(self) -> np.ndarray:
-        return (self.before << _PLACE) | self.own
+    def own(self) -> np.ndarray:
+        return self.places[2:]
 
     @property
-    def triples(self) -> np.ndarray:
-        return (self.second << (_PLACE + _PLACE)) | (self.before << _PLACE) | self.own
+    def pairs(self) -> np.ndarray:
+        """Of each place but the first with the one before: a token's own pair stands one behind the pair it goes on from."""
+        return (self.places[:-1] << _PLACE) | self.places[1:]
 
 
 def blocks(h: np.ndarray, sizes: np.ndarray) -> Iterator[Grams]:
@@ -90,10 +89,8 @@ def blocks(h: np.ndarray, sizes: np.ndarray) -> Iterator[Grams]:
     first = np.zeros(len(h), bool)
     first[np.cumsum(sizes) - sizes] = True
     for at in range(0, len(h), BLOCK):
-        part = whole[at : at + BLOCK + 2]
-        words, place = np.unique(part, return_inverse=True)
-        place = place.astype(np.uint64)
-        yield Grams(words, place[2:], place[1:-1], place[:-2], first[at : at + BLOCK])
+        words, places = np.unique(whole[at : at + BLOCK + 2], return_inverse=True)
+        yield Grams(words, places.astype(np.uint64), first[at : at + BLOCK])
 
 
 def shard_of(words: np.ndarray, shards: int) -> np.ndarray:
@@ -106,7 +103,11 @@ def pair_shard(first: np.ndarray, second: np.ndarray, shards: int) -> np.ndarray
 
 
 def _key(words: np.ndarray) -> np.ndarray:
-    return words >> np.uint64(64 - KEY_BITS)
+    return (words >> np.uint64(64 - KEY_BITS)).astype(np.uint32)
+
+
+def _context(words: np.ndarray) -> np.ndarray:
+    return words >> np.uint64(64 - CONTEXT_BITS)
 
 
 def _rows(rows: list[tuple]) -> pa.RecordBatch:
@@ -117,37 +118,45 @@ def _rows(rows: list[tuple]) -> pa.RecordBatch:
 
 def _parts(owner: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
     """(order that sorts by owner and keeps what it was inside one, where each owner's part starts)."""
-    order = np.argsort(owner, kind="stable")
-    return order, np.searchsorted(owner[order], np.arange(shards + 1))
+    if shards <= 1 << 16:
+        owner = owner.astype(np.uint16)  # sorted by digits
+    return np.argsort(owner, kind="stable"), np.concatenate([[0], np.cumsum(np.bincount(owner, minlength=shards))])
+
+
+def _runs(sorted_keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(distinct keys, rows of each) of sorted keys."""
+    at = np.flatnonzero(np.concatenate([[True], sorted_keys[1:] != sorted_keys[:-1]])) if len(sorted_keys) else np.zeros(0, np.int64)
+    return sorted_keys[at], np.diff(np.append(at, len(sorted_keys)))
 
 
 def _message(grams: Grams, shards: int) -> Iterator[tuple]:
-    """One row for each shard: its words and counts; its pairs by first word with their counts and numbers of triples; these."""
+    """One row for each shard: its words and counts; its contexts and how many pairs each has; these pairs with their counts
+    and how many triples each has; these triples and their counts."""
     counts = np.bincount(grams.own.astype(np.int64), minlength=len(grams.words))
     seen = np.flatnonzero(counts)
-    pairs, pair_counts = np.unique(grams.pairs, return_counts=True)
-    triples, triple_counts = np.unique(grams.triples[~grams.first], return_counts=True)
-    left, right = (pairs >> _PLACE).astype(np.int64), (pairs & ((np.uint64(1) << _PLACE) - np.uint64(1))).astype(np.int64)
-    # a block that goes on in a text starts with a triple whose pair was counted by the block before
-    context = triples >> _PLACE
-    missing = np.setdiff1d(context, pairs)
-    if len(missing):
-        pairs, at = np.unique(np.concatenate([pairs, missing]), return_index=True)
-        pair_counts = np.concatenate([pair_counts, np.zeros(len(missing), np.int64)])[at]
-        left, right = (pairs >> _PLACE).astype(np.int64), (pairs & ((np.uint64(1) << _PLACE) - np.uint64(1))).astype(np.int64)
-    parent = np.searchsorted(pairs, context)
-    children = np.bincount(parent, minlength=len(pairs))
-    third = (triples & ((np.uint64(1) << _PLACE) - np.uint64(1))).astype(np.int64)
-    word_owner = shard_of(grams.words[seen], shards)
+    every, goes_on = grams.pairs, np.flatnonzero(~grams.first)
+    triples, triple_counts = _runs(np.sort((every[goes_on] << _PLACE) | grams.own[goes_on]))
+    # the pair before a block's first token was counted by the block before, if it goes on from there
+    ahead = every[:1] if len(grams.first) and not grams.first[0] else every[:0]
+    pairs, pair_counts = _runs(np.sort(np.concatenate([every[1:], ahead])))
+    pair_counts[np.searchsorted(pairs, ahead)] -= 1
+    context, kinds = _runs(triples >> _PLACE)
+    children = np.zeros(len(pairs), np.int64)
+    children[np.searchsorted(pairs, context)] = kinds
+    words, keys = grams.words[seen], _key(grams.words)
+    left, right = (pairs >> _PLACE).astype(np.int64), (pairs & _MASK).astype(np.int64)
     pair_owner = pair_shard(grams.words[left], grams.words[right], shards)
-    (w, w_at), (p, p_at), (t, t_at) = (_parts(x, shards) for x in (word_owner, pair_owner, pair_owner[parent]))
+    parts = _parts(shard_of(words, shards), shards), _parts(pair_owner, shards), _parts(np.repeat(pair_owner, children), shards)
+    (w, w_at), (p, p_at), (t, t_at) = parts
+    words, word_counts, left, pair_keys = words[w], counts[seen][w].astype(np.uint32), _context(grams.words)[left[p]], keys[right[p]]
+    pair_counts, children = pair_counts[p].astype(np.uint32), children[p].astype(np.uint32)
+    triple_keys, triple_counts = keys[(triples & _MASK).astype(np.int64)][t], triple_counts[t].astype(np.uint32)
     for s in range(shards):
-        own, two, three = w[w_at[s] : w_at[s + 1]], p[p_at[s] : p_at[s + 1]], t[t_at[s] : t_at[s + 1]]
-        if len(own) or len(two):
+        a, b, c = (slice(x[s], x[s + 1]) for x in (w_at, p_at, t_at))
+        if a.stop > a.start or b.stop > b.start:
+            contexts, own = _runs(left[b])
             yield 0, s, pack(
-                rises(grams.words[seen][own]), counts[seen][own].astype(np.uint32),
-                rises(grams.words[left[two]]), _key(grams.words[right[two]]), pair_counts[two].astype(np.uint32), children[two].astype(np.uint32),
-                _key(grams.words[third[three]]), triple_counts[three].astype(np.uint32),
+                rises(words[a]), word_counts[a], rises(contexts), own.astype(np.uint32), pair_keys[b], pair_counts[b], children[b], triple_keys[c], triple_counts[c]
             )
 
 
@@ -269,12 +278,12 @@ def _shard_task(root: str, shards: int):
         large = np.flatnonzero(counts >= 65535)
         store(root, f"words-{shard}", [*EliasFano.arrays(words), np.minimum(counts, 65535).astype(np.uint16), large, counts[large]])
 
-        first = np.concatenate([np.cumsum(x[2], dtype=np.uint64) for x in sent])
+        first = np.concatenate([np.repeat(np.cumsum(x[2], dtype=np.uint64), x[3].astype(np.int64)) for x in sent])
         contexts, place = np.unique(first, return_inverse=True)
         bits = np.uint64(KEY_BITS)
-        pairs, pair_counts, at = _added((place.astype(np.uint64) << bits) | np.concatenate([x[3] for x in sent]), np.concatenate([x[4] for x in sent]))
-        parent = np.repeat(at, np.concatenate([x[5] for x in sent]).astype(np.int64))
-        third, triple_counts = (np.concatenate([x[k] for x in sent]) for k in (6, 7))
+        pairs, pair_counts, at = _added((place.astype(np.uint64) << bits) | np.concatenate([x[4] for x in sent]), np.concatenate([x[5] for x in sent]))
+        parent = np.repeat(at, np.concatenate([x[6] for x in sent]).astype(np.int64))
+        third, triple_counts = (np.concatenate([x[k] for x in sent]) for k in (7, 8))
         del sent, first
         triples, triple_counts, _ = _added((parent.astype(np.uint64) << bits) | third, triple_counts)
         above = (triples >> bits).astype(np.int64)
@@ -289,7 +298,7 @@ def _shard_task(root: str, shards: int):
              *EliasFano.arrays(triples), log_codes((triple_counts - DISCOUNT) / after[above])],
         )
         successors = np.bincount(own, minlength=len(contexts))
-        order, edges = _parts(shard_of(contexts, shards), shards)
+        order, edges = _parts(shard_of(contexts << np.uint64(64 - CONTEXT_BITS), shards), shards)
         rows = [(2, shard, pack(np.array([len(words), counts.sum()], np.int64)))]
         for s in range(shards):
             if len(mine := order[edges[s] : edges[s + 1]]):
@@ -311,10 +320,10 @@ def _weight_task(root: str):
             return
         level = Words(root, shard)
         keys, successors, _ = _added(np.concatenate([np.cumsum(x[0], dtype=np.uint64) for x in sent]), np.concatenate([x[1] for x in sent]))
-        place = level.keys.find(keys)
-        weight = np.ones(level.keys.n)
-        weight[place] = DISCOUNT * successors / level.counts(place)
-        store(root, f"weights-{shard}", [log_codes(weight)])
+        known = _context(level.keys.value(np.arange(level.keys.n)))
+        place = np.searchsorted(keys, known)  # words that share the bits of a context share its successors
+        weight = DISCOUNT * successors[place] / level.counts(np.arange(level.keys.n))
+        store(root, f"weights-{shard}", [log_codes(np.minimum(weight, 1))])
         yield _rows([(3, shard, b"")])
 
     return run
@@ -366,14 +375,14 @@ class Level:
         self.shares = got[17]
 
     @staticmethod
-    def below(pointers: EliasFano, level: EliasFano, parent: np.ndarray, word: np.ndarray) -> np.ndarray:
+    def below(pointers: EliasFano, level: EliasFano, parent: np.ndarray, key: np.ndarray) -> np.ndarray:
         """Place of each successor in its parent's range, -1 where there is none."""
         out = np.full(len(parent), -1, np.int64)
         known = np.flatnonzero(parent >= 0)
         if len(known):
             own = parent[known]
             lo, hi = (pointers.value(x).astype(np.int64) for x in (own, own + 1))
-            out[known] = level.successor(lo, hi, (own.astype(np.uint64) << np.uint64(KEY_BITS)) | _key(word[known]))
+            out[known] = level.successor(lo, hi, (own.astype(np.uint64) << np.uint64(KEY_BITS)) | key[known])
         return out
 
 
@@ -417,35 +426,31 @@ class Trie:
 
     def probability(self, grams: Grams) -> tuple[np.ndarray, np.ndarray]:
         """(count of each token's word, probability of each token after the one or two before it)."""
-        counts, weights = self.words(grams.words)
-        alone = (counts + 1) / self.total
+        own = grams.own.astype(np.int64)
         if not self.model.n_words:
-            return counts[grams.own.astype(np.int64)], np.ones(len(grams.own))
-        pairs, pair_of = np.unique(np.concatenate([grams.pairs, grams.triples >> _PLACE]), return_inverse=True)
-        triples, triple_of = np.unique(grams.triples, return_inverse=True)
-        mask = (np.uint64(1) << _PLACE) - np.uint64(1)
-        left, right = (pairs >> _PLACE).astype(np.int64), (pairs & mask).astype(np.int64)
-        up, third = np.searchsorted(pairs, triples >> _PLACE), (triples & mask).astype(np.int64)
-        place, count, go_on = np.full(len(pairs), -1, np.int64), np.zeros(len(pairs)), np.ones(len(pairs))
-        share = np.zeros(len(triples))
+            return np.zeros(len(own), np.int64), np.ones(len(own))
+        counts, weights = self.words(grams.words)
+        alone, keys = (counts + 1) / self.total, _key(grams.words)
+        pairs, pair_of = np.unique(grams.pairs, return_inverse=True)
+        left, right = (pairs >> _PLACE).astype(np.int64), (pairs & _MASK).astype(np.int64)
+        seen, go_on, share = np.zeros(len(pairs)), np.ones(len(pairs)), np.zeros(len(own))
         owner = pair_shard(grams.words[left], grams.words[right], self.model.shards)
-        held = {s: own for s, own in self._by_shard(owner[up])}
-        for s, own in self._by_shard(owner):
+        later = np.flatnonzero(~grams.first)
+        after = dict(self._by_shard(owner[pair_of[later]]))
+        place = np.full(len(pairs), -1, np.int64)
+        for s, mine in self._by_shard(owner):
             if (level := self._grams(s)) is None:
                 continue
-            found = level.below(level.to_pairs, level.pairs, level.contexts.find(grams.words[left[own]]), grams.words[right[own]])
-            own, found = own[found >= 0], found[found >= 0]
-            place[own], count[own], go_on[own] = found, counts_of(level.counts[found]), shares_of(level.weights[found])
-            if s in held:
-                mine = held[s]
-                found = level.below(level.to_triples, level.triples, place[up[mine]], grams.words[third[mine]])
-                share[mine[found >= 0]] = shares_of(level.shares[found[found >= 0]])
-        before = counts[left]
-        two = np.where(count > 0, (count - DISCOUNT) / np.maximum(before, 1), 0) + weights[left] * alone[right]
-        n = len(grams.own)
-        two = two[pair_of[:n]]
-        three = share[triple_of] + go_on[pair_of[n:]] * two
-        return counts[grams.own.astype(np.int64)], np.where(grams.first, two, three)
+            found = level.below(level.to_pairs, level.pairs, level.contexts.find(_context(grams.words[left[mine]])), keys[right[mine]])
+            mine, found = mine[found >= 0], found[found >= 0]
+            place[mine], seen[mine], go_on[mine] = found, counts_of(level.counts[found]), shares_of(level.weights[found])
+            if s in after:
+                tokens = later[after[s]]
+                found = level.below(level.to_triples, level.triples, place[pair_of[tokens]], keys[own[tokens]])
+                share[tokens[found >= 0]] = shares_of(level.shares[found[found >= 0]])
+        two = np.where(seen > 0, (seen - DISCOUNT) / np.maximum(counts[left], 1), 0) + weights[left] * alone[right]
+        two = two[pair_of[1:]]
+        return counts[own], np.where(grams.first, two, share + go_on[pair_of[:-1]] * two)
 
 
 _loaded: dict[str, Trie] = {}
