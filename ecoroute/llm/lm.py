@@ -64,6 +64,14 @@ def tokens_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return (known[flat.indices.to_numpy(zero_copy_only=False)] if len(flat) else np.zeros(0, np.uint64)), sizes
 
 
+def _distinct(parents: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(distinct rising places, where each place stands among them), by a table: places are dense."""
+    low = parents.min()
+    table = np.zeros(parents.max() - low + 1, np.int32)
+    table[parents - low] = 1
+    return np.flatnonzero(table) + low, (np.cumsum(table, dtype=np.int32) - 1)[parents - low]
+
+
 @dataclass
 class Grams:
     """A block of tokens as places in its distinct ``words``: two tokens that stand before the block, and the block's own;
@@ -380,9 +388,10 @@ class Level:
         out = np.full(len(parent), -1, np.int64)
         known = np.flatnonzero(parent >= 0)
         if len(known):
-            own = parent[known]
-            lo, hi = (pointers.value(x).astype(np.int64) for x in (own, own + 1))
-            out[known] = level.successor(lo, hi, (own.astype(np.uint64) << np.uint64(KEY_BITS)) | key[known])
+            # parents repeat: read each one's range once
+            own, at = _distinct(parent[known])
+            lo, hi = (pointers.value(x).astype(np.int64)[at] for x in (own, own + 1))
+            out[known] = level.successor(lo, hi, (parent[known].astype(np.uint64) << np.uint64(KEY_BITS)) | key[known])
         return out
 
 

@@ -44,6 +44,12 @@ def rises(a: np.ndarray) -> np.ndarray:
     return np.diff(a, prepend=a.dtype.type(0))
 
 
+#: Bit place of the k-th one (from 1) of each byte.
+_NTH = np.zeros((256, 9), np.uint8)
+for _byte in range(256):
+    _NTH[_byte, 1 : 1 + _byte.bit_count()] = [k for k in range(8) if _byte >> k & 1]
+
+
 class EliasFano:
     """Rising 64-bit numbers, equal ones allowed: high parts as a bit vector (a zero ends each value of the high part, a one
     stands for each number), low parts packed.  ``value`` reads a place; ``find`` gives a number's place, where the zeros'
@@ -51,8 +57,10 @@ class EliasFano:
 
     def __init__(self, n: int, low_bits: int, upper: np.ndarray, lower: np.ndarray):
         self.n, self.low_bits, self.upper, self.lower = n, low_bits, upper, lower
-        self.ones = np.concatenate([[0], np.cumsum(np.bitwise_count(upper).astype(np.int64))])
-        self.zeros = 64 * np.arange(len(upper) + 1) - self.ones
+        self.bytes = np.ascontiguousarray(upper).view(np.uint8)
+        kind = np.int32 if len(self.bytes) < 1 << 28 else np.int64
+        self.ones = np.concatenate([[0], np.cumsum(np.bitwise_count(self.bytes), dtype=kind)]).astype(kind)
+        self.zeros = 8 * np.arange(len(self.bytes) + 1, dtype=kind) - self.ones
 
     @staticmethod
     def arrays(values: np.ndarray) -> list[np.ndarray]:
@@ -87,27 +95,16 @@ class EliasFano:
         more = np.where(shift > 0, self.lower[word + 1] << ((np.uint64(64) - shift) & np.uint64(63)), np.uint64(0))
         return (first | more) & ((U1 << low) - U1)
 
-    @staticmethod
-    def _inside(x: np.ndarray, left: np.ndarray) -> np.ndarray:
-        """Bit place of the ``left``-th one (from 1) of each word."""
-        at = np.zeros(len(x), np.int64)
-        for half in (32, 16, 8, 4, 2, 1):
-            own = np.bitwise_count(x & ((U1 << np.uint64(half)) - U1)).astype(np.int64)
-            go = left > own
-            left = np.where(go, left - own, left)
-            at += np.where(go, half, 0)
-            x = np.where(go, x >> np.uint64(half), x)
-        return at
-
     def after_zeros(self, k: np.ndarray) -> np.ndarray:
         """Bit position just after the k-th zero (0 for k = 0)."""
-        word = np.maximum(np.searchsorted(self.zeros, k, side="left") - 1, 0)
-        return np.where(k > 0, word * 64 + self._inside(~self.upper[word], k - self.zeros[word]) + 1, 0)
+        k = k.astype(self.zeros.dtype)
+        at = np.maximum(np.searchsorted(self.zeros, k, side="left") - 1, 0)
+        return np.where(k > 0, at * 8 + _NTH[~self.bytes[at], np.maximum(k - self.zeros[at], 0)].astype(np.int64) + 1, 0)
 
     def value(self, i: np.ndarray) -> np.ndarray:
         """The number at each place."""
-        word = np.searchsorted(self.ones, i, side="right") - 1
-        high = word * 64 + self._inside(self.upper[word], i + 1 - self.ones[word]) - i
+        at = np.searchsorted(self.ones, i.astype(self.ones.dtype), side="right") - 1
+        high = at * 8 + _NTH[self.bytes[at], i + 1 - self.ones[at]].astype(np.int64) - i
         return (high.astype(np.uint64) << np.uint64(self.low_bits)) | self.low_of(i)
 
     def find(self, values: np.ndarray) -> np.ndarray:
