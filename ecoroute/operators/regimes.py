@@ -78,12 +78,15 @@ def objective_by_k(subtrips: DataFrame, ks: range, how: str = "anchor", restarts
 
 
 def first_pairs(subtrips: DataFrame, k: int) -> DataFrame:
-    """(path_key, path, regime, base, slope): lines through trips 1-2, 3-4, ... of each path by trip_id."""
+    """(path_key, path, regime, base, slope): lines through the first k pairs of unequal trips 1-2, 3-4, ... of each path by
+    trip_id, as the kernel takes them."""
     order = Window.partitionBy("path_key").orderBy("trip_id")
-    rows = subtrips.withColumn("r", F.row_number().over(order) - 1).where(F.col("r") < 2 * k)
-    pair = rows.groupBy("path_key", "path", F.floor(F.col("r") / 2).cast("int").alias("regime")).agg(F.sort_array(F.collect_list(F.struct("r", "cost"))).alias("x"))
-    a, b = F.col("x")[0]["cost"], F.col("x")[1]["cost"]
-    pair = pair.where((F.size("x") == 2) & (a != b))
+    rows = subtrips.withColumn("r", F.row_number().over(order) - 1)
+    side = lambda x: F.first(F.when(F.col("r") % 2 == x, F.col("cost")), ignorenulls=True)
+    pair = rows.groupBy("path_key", "path", F.floor(F.col("r") / 2).alias("pair")).agg(side(0).alias("a"), side(1).alias("b")).where("a != b")
+    place = F.row_number().over(Window.partitionBy("path_key").orderBy("pair"))
+    pair = pair.withColumn("regime", place.cast("int") - 1).where(F.col("regime") < k)
+    a, b = F.col("a"), F.col("b")
     return pair.select("path_key", "path", "regime", F.zip_with(a, b, lambda x, y: (x + y) / 2).alias("base"), v.axpy(a, -1.0, b).alias("slope"))
 
 
@@ -107,16 +110,27 @@ def assign(subtrips: DataFrame, signatures: DataFrame, few: bool = False) -> Dat
 
 def update(labelled: DataFrame) -> DataFrame:
     """(path_key, path, regime, base, slope, n_trips): means, and the mean difference from the lowest trip_id.  Sums by
-    position combine before the shuffle; no vector is gathered."""
+    position combine before the shuffle; no vector is gathered.  Where the scale would be 0 the unit direction stands."""
     at = labelled.select("path_key", "path", "regime", "trip_id", F.posexplode("cost").alias("pos", "c"))
     cells = at.groupBy("path_key", "path", "regime", "pos").agg(
-        F.avg("c").alias("mean"), F.sum("c").alias("total"), F.count(F.lit(1)).alias("n"), F.min_by("c", "trip_id").alias("anchor")
-    )
-    cell = F.struct("pos", "mean", (F.col("total") - F.col("n") * F.col("anchor")).alias("diff"), "n")
-    rows = cells.groupBy("path_key", "path", "regime").agg(F.sort_array(F.collect_list(cell)).alias("x"))
-    diff, lead = F.col("x.diff"), F.col("x")[0]["diff"]
-    slope = F.when(F.abs(lead) > 1e-9, F.transform(diff, lambda d: d / lead)).otherwise(diff)
-    return rows.select("path_key", "path", "regime", F.col("x.mean").alias("base"), slope.alias("slope"), F.col("x")[0]["n"].alias("n_trips"))
+        F.avg("c").alias("mean"), F.sum("c").alias("total"), F.count(F.lit(1)).alias("n"), F.min_by("c", "trip_id").alias("anchor"),
+        F.max(F.abs("c")).alias("most"),
+    )
+    cell = F.struct("pos", "mean", (F.col("total") - F.col("n") * F.col("anchor")).alias("diff"), "n", "anchor", "most")
+    key = ["path_key", "path", "regime"]
+    rows = cells.groupBy(key).agg(F.sort_array(F.collect_list(cell)).alias("x"))
+    rows = rows.select(*key, F.col("x.mean").alias("base"), F.col("x.diff").alias("diff"), F.col("x")[0]["n"].alias("n_trips"), F.col("x.anchor").alias("anchor"), F.array_max("x.most").alias("most"))
+    # where the differences cancel out, the widest single one stands
+    flat = rows.where(v.norm(F.col("diff")) <= lines.EPS * F.greatest(F.lit(1.0), F.col("most"))).select(*key, "anchor")
+    apart = labelled.join(flat, key).select(*key, "trip_id", v.axpy(F.col("cost"), -1.0, F.col("anchor")).alias("d"))
+    wide = apart.groupBy(key).agg(F.max_by("d", F.struct(v.norm(F.col("d")), -F.col("trip_id"))).alias("widest"))
+    rows = rows.join(wide, key, "left").withColumn("diff", F.coalesce("widest", "diff"))
+    size = F.transform("diff", lambda d: F.abs(d))
+    lead, largest, length = F.col("diff")[0], F.array_max(size), v.norm(F.col("diff"))
+    sign = F.signum(F.element_at("diff", F.array_position(size, largest).cast("int")))
+    unit = F.when(length > 0, F.transform("diff", lambda d: d / length * sign)).otherwise(F.col("diff"))
+    slope = F.when(F.abs(lead) > lines.EPS * F.greatest(F.lit(1.0), largest), F.transform("diff", lambda d: d / lead)).otherwise(unit)
+    return rows.select(*key, "base", slope.alias("slope"), "n_trips")
 
 
 def objective(labelled: DataFrame) -> DataFrame:

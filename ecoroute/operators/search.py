@@ -12,7 +12,6 @@ collected.  ``Heap`` follows the cheapest-first order for one query in memory; b
 from __future__ import annotations
 
 import heapq
-import warnings
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
@@ -268,25 +267,32 @@ def bounds_table(obs: DataFrame, mode: str = "logged", signatures: DataFrame | N
     return float(low.where("low < 0").agg(F.coalesce(F.sum("low"), F.lit(0.0))).first()[0])
 
 
-def least_energy(queries: DataFrame, index: DataFrame, signatures: DataFrame, network: DataFrame, bound: float | None, max_segments: int = 12, rebates: DataFrame | None = None) -> tuple[DataFrame, list[dict]]:
-    """((query_id, path, cost) of the best path of each query, counters of each round).
+def least_energy(queries: DataFrame, index: DataFrame, signatures: DataFrame, network: DataFrame, bound: float | None, max_segments: int | None = 12, rebates: DataFrame | None = None) -> tuple[DataFrame, list[dict]]:
+    """((query_id, path, cost, status) of each query, counters of each round).
 
     ``queries``: (query_id, origin, target, factor).  Each round extends every live candidate by one segment; a query's
-    best cost so far is joined to prune.  Candidates left at ``max_segments`` raise a warning: the answer is then the
-    best among shorter paths.  ``rebates`` (segment_id, min_mwh) takes the returns of a path's own segments out of the
-    bound.
+    best cost so far is joined to prune.  ``status``: 'found'; 'none' where no path can be stitched (path and cost null);
+    'unfinished' where candidates were left at ``max_segments`` (None: go on until none is left, which the bound and the
+    rule that no segment repeats bring about), so that a longer path may be better.  Where origin and target are one the
+    path is empty and costs 0; a path of one segment has no window and costs the mean over the two-segment paths it begins.
+    ``rebates`` (segment_id, min_mwh) takes the returns of a path's own segments out of the bound.
     """
-    spark = queries.sparkSession
     regs = by_path(signatures).withColumnRenamed("path", "_known")
     regs = cut(regs.join(index.select("path_key"), "path_key", "left_semi"))
+    keys = cut(regs.select("path_key", "_known"))
     ends = network.select("segment_id", "src", "dst")
     follow = mining.extension_index(index).select("s1", "s2", "next_segment")
+    asked = cut(queries.select("query_id", "origin", "target", "factor"))
     two = regs.where(F.size("_known") == 2).join(ends.select(F.col("segment_id").alias("_f"), "src"), F.col("_known")[0] == F.col("_f"))
-    first = queries.join(two, queries["origin"] == two["src"]).select("query_id", F.col("_known").alias("path"), "factor", "target", "regs")
+    first = asked.where("origin <> target").join(two, F.col("origin") == two["src"]).select("query_id", F.col("_known").alias("path"), "factor", "target", "regs")
     state = cut(_stepped(first, lambda r: seed(tuple(map(int, r["path"])), regimes_of(r["regs"]), r["factor"])))
-    best = spark.createDataFrame([], "query_id long, path array<int>, cost double")
+    best = asked.where("origin = target").select("query_id", F.array().cast("array<int>").alias("path"), F.lit(0.0).alias("cost"))
+    single = state.join(ends, (F.col("path")[0] == F.col("segment_id")) & (F.col("dst") == F.col("target")))
+    single = single.groupBy("query_id", "segment_id").agg(F.avg(F.col("last.base")[0] + F.col("last.vf") * F.col("last.slope")[0]).alias("cost"))
+    best = best.unionByName(single.select("query_id", F.array("segment_id").alias("path"), "cost"))
     counters: list[dict] = []
-    for n in range(2, max_segments + 1):
+    n, names = 2, ["query_id", "path", "factor", "target", "sealed_sum", "sealed_cnt", "last", "before"]
+    while True:
         there = ends.select(F.col("segment_id").alias("_l"), "dst")
         state = state.join(there, F.element_at("path", -1) == F.col("_l")).drop("_l")
         done = state.where("dst = target").select("query_id", "path", "cost")
@@ -300,23 +306,28 @@ def least_energy(queries: DataFrame, index: DataFrame, signatures: DataFrame, ne
                 live = live.join(used.groupBy("query_id", "path").agg(F.sum("min_mwh").alias("_used")), ["query_id", "path"], "left")
                 give = bound - F.coalesce(F.col("_used"), F.lit(0))
             live = live.where(F.col("_best").isNull() | (F.col("cost") + give <= F.col("_best"))).drop("_used")
+        counted = {"segments": n, "candidates": state.count(), "answered": best.where("path is not null").count()}
+        counters.append(counted)
+        if max_segments is not None and n >= max_segments:
+            left = cut(live.select("query_id").distinct())
+            break
         grown = live.join(follow, (F.element_at("path", -2) == F.col("s1")) & (F.element_at("path", -1) == F.col("s2")))
         grown = grown.where(~F.array_contains("path", F.col("next_segment"))).withColumnRenamed("next_segment", "segment")
-        grown = grown.withColumn("_new", F.concat("path", F.array("segment"))).drop("_best", "dst", "s1", "s2")
+        grown = grown.withColumn("_new", F.concat("path", F.array("segment"))).select(*names, "segment", "_new")
+        # keys and starts are probed first; the winner's regimes are attached after
         starts = F.sequence(F.col("last.start"), F.size("_new") - 3)
-        tried = grown.withColumn("start", F.explode(starts)).withColumn("_w", F.slice("_new", F.col("start") + 1, F.size("_new")))
-        hit = tried.withColumn("path_key", path_key(F.col("_w"))).join(regs, "path_key").where("_w = _known")
-        kept = [c.split()[0] for c in ("query_id", "path", "factor", "target", "sealed_sum", "sealed_cnt", "last", "before", "segment")]
-        longest = hit.groupBy("query_id", "_new").agg(F.min_by(F.struct(*kept, "start", "regs"), "start").alias("x")).select("x.*")
-        counted = {"segments": n, "candidates": state.count(), "answered": best.count()}
-        state = cut(_stepped(longest, _advance_row))
-        counters.append(counted)
+        tried = grown.select("query_id", "_new", F.explode(starts).alias("start")).withColumn("_w", F.slice("_new", F.col("start") + 1, F.size("_new")))
+        hit = tried.withColumn("path_key", path_key(F.col("_w"))).join(keys, "path_key").where("_w = _known")
+        longest = hit.groupBy("query_id", "_new").agg(F.min(F.struct("start", "path_key", "_w")).alias("x")).select("query_id", "_new", "x.*")
+        ready = grown.join(longest, ["query_id", "_new"]).join(regs, "path_key").where("_w = _known").select(*names, "segment", "start", "regs")
+        state = cut(_stepped(ready, _advance_row))
         if state.isEmpty():
+            left = state.select("query_id")
             break
-    else:
-        if not state.isEmpty():
-            warnings.warn(f"candidates were left at {max_segments} segments", stacklevel=2)
-    return best, counters
+        n += 1
+    status = F.when(F.col("_left"), "unfinished").when(F.col("cost").isNotNull(), "found").otherwise("none")
+    answers = asked.select("query_id").join(best, "query_id", "left").join(left.withColumn("_left", F.lit(True)), "query_id", "left")
+    return answers.select("query_id", "path", "cost", status.alias("status")), counters
 
 
 def index_in_memory(signatures: DataFrame, network: DataFrame, max_rows: int = 200_000) -> Index:

@@ -119,30 +119,37 @@ def long_paths(vectors: DataFrame, n_segments: int, beta: int, n_paths: int = 10
 
 
 def od_pairs(vectors: DataFrame, network: DataFrame, n_pairs: int = 159, apart: int = 3, seed: int = 7) -> DataFrame:
-    """(query_id, trip_id, path, origin, target, factor): whole trips of more than ``apart`` segments, in hash order, whose
-    ends differ; the path is the driver's choice."""
-    rows = vectors.where(F.size("path") > apart).select("trip_id", "path", F.col("vehicle_factor").alias("factor"))
-    rows = endpoints(rows, network).where("src <> dst").orderBy(F.xxhash64("trip_id", F.lit(seed)), "trip_id").limit(n_pairs)
-    return rows.select(F.col("trip_id").alias("query_id"), "trip_id", "path", F.col("src").alias("origin"), F.col("dst").alias("target"), "factor")
-
-
-def route_energies(vectors: DataFrame, network: DataFrame, beta: int, max_len: int = 4, n_pairs: int = 159, k: int = 3, obs: DataFrame | None = None, bound: str = "logged", max_segments: int = 8) -> DataFrame:
-    """(query_id, method, path, modelled_mwh) of the driver's, the fastest and the least-energy path of each OD pair, all
-    scored by the same model; null where a path cannot be stitched."""
+    """(query_id, trip_id, path, origin, target, factor): two intersections on a trip, ``apart`` segments or more from each
+    other; trips and places on them are drawn by hashes.  The path is the driver's choice: the stretch that the trip drove."""
+    draw = lambda k: F.xxhash64("trip_id", F.lit(seed), F.lit(k))
+    rows = vectors.where(F.size("path") >= apart).withColumn("start_pos", F.pmod(draw(1), F.size("path") - apart + 1) + 1)
+    rows = rows.withColumn("n", apart + F.pmod(draw(2), F.size("path") - apart - F.col("start_pos") + 2))
+    asked = rows.select(F.col("trip_id").alias("query_id"), "trip_id", F.col("start_pos").cast("int").alias("start_pos"), F.col("n").cast("int").alias("n"))
+    chosen = routing.driver_choice(vectors, asked).join(asked.select("query_id", "trip_id"), "query_id")
+    chosen = chosen.join(vectors.select("trip_id", F.col("vehicle_factor").alias("factor")), "trip_id")
+    ended = endpoints(chosen, network).where("src <> dst").orderBy(F.xxhash64("trip_id", F.lit(seed)), "trip_id").limit(n_pairs)
+    return ended.select("query_id", "trip_id", "path", F.col("src").alias("origin"), F.col("dst").alias("target"), "factor")
+
+
+def route_energies(vectors: DataFrame, network: DataFrame, beta: int, max_len: int | None = None, n_pairs: int = 159, k: int = 3, obs: DataFrame | None = None, bound: str = "logged", max_segments: int | None = 12, speeds: DataFrame | None = None) -> DataFrame:
+    """(query_id, method, path, modelled_mwh, status) of the driver's, the fastest and the least-energy path of each OD pair,
+    all scored by the same model; null where a path cannot be stitched.  ``speeds`` (segment_id, speed): the fastest path is
+    that of a router which knows the traffic."""
     vectors = cut(vectors)
-    index = mining.supported_paths(vectors, beta, max_len)
-    subs = mining.subtrips(vectors, list(range(2, max_len + 1))).join(index.select("path_key"), "path_key", "left_semi")
+    index = cut(mining.supported_paths(vectors, beta, max_len))
+    longest = index.agg(F.max("n_segments")).first()[0] or 2
+    subs = mining.subtrips(vectors, list(range(2, longest + 1))).join(index.select("path_key"), "path_key", "left_semi")
     signatures = cut(regimes.fit(subs, k))
     pairs = cut(od_pairs(vectors, network, n_pairs))
     give = None if obs is None else search.bounds_table(obs, bound, signatures)
     best, _ = search.least_energy(pairs.select("query_id", "origin", "target", "factor"), index, signatures, network, give, max_segments)
-    quick = routing.fastest(network, pairs.select("origin").distinct()).select("origin", F.col("node").alias("target"), "path")
+    quick = routing.fastest(network, pairs.select("origin").distinct(), speeds).select("origin", F.col("node").alias("target"), "path")
     routes = pairs.select("query_id", F.lit("driver").alias("method"), "path", "factor")
     routes = routes.unionByName(pairs.drop("path").join(quick, ["origin", "target"]).select("query_id", F.lit("fastest").alias("method"), "path", "factor"))
     routes = routes.withColumn("request_id", F.xxhash64("query_id", "method"))
-    scored = estimate.on_stitched(routes.select("request_id", "path", "factor"), index, signatures).select("request_id", F.col("total_mwh").alias("modelled_mwh"))
-    known = routes.join(scored, "request_id", "left").select("query_id", "method", "path", "modelled_mwh")
-    return known.unionByName(best.select("query_id", F.lit("least_energy").alias("method"), "path", F.col("cost").alias("modelled_mwh")))
+    scored = estimate.on_stitched(routes.select("request_id", "path", "factor"), index, signatures).select("request_id", F.col("total_mwh").alias("modelled_mwh"), "kind")
+    known = routes.join(scored, "request_id", "left").select("query_id", "method", "path", "modelled_mwh", F.col("kind").alias("status"))
+    return known.unionByName(best.select("query_id", F.lit("least_energy").alias("method"), "path", F.col("cost").alias("modelled_mwh"), "status"))
 
 
 def savings(energies: DataFrame) -> DataFrame:

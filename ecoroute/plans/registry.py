@@ -19,6 +19,8 @@ from ecoroute.plans import experiments, relational
 from ecoroute.sources import tables as t
 
 BETA = 20
+#: Segments at which registered searches stop; a query that still has candidates then says 'unfinished'.
+SEGMENTS = 10
 _QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 _ORACLES: dict[str, str] = {}
 
@@ -601,10 +603,10 @@ def fastest_path_by_month(spark, sf):
 def least_energy_residual_bound(spark, sf):
     vectors, index, signs = _model(spark, sf)
     net, obs = t.nation_network(spark, sf), t.order_trips(spark, sf)
-    pairs = experiments.od_pairs(vectors, net, 20)
+    pairs = experiments.od_pairs(vectors, net)
     rebates = cut(mining.segment_rebates(obs))
-    best, _ = search.least_energy(pairs.select("query_id", "origin", "target", "factor"), index, signs, net, search.bounds_table(obs), 6, rebates)
-    return best.select("query_id", pf.label(F.col("path")).alias("path"), r6("cost", 2).alias("modelled_mwh"))
+    best, _ = search.least_energy(pairs.select("query_id", "origin", "target", "factor"), index, signs, net, search.bounds_table(obs), SEGMENTS, rebates)
+    return best.select("query_id", pf.label(F.col("path")).alias("path"), r6("cost", 2).alias("modelled_mwh"), "status")
 
 
 @query()
@@ -614,10 +616,12 @@ def pareto_routes(spark, sf):
     return rows.select("node", "a", r6("b").alias("b"), pf.label(F.col("path")).alias("path"))
 
 
-def _model(spark: SparkSession, sf: str, max_len: int = 3, k: int = 2) -> tuple[DataFrame, DataFrame, DataFrame]:
+def _model(spark: SparkSession, sf: str, k: int = 2) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Trips, all supported paths, and the regimes of each."""
     vectors = cut(_vectors(spark, sf))
-    index = mining.supported_paths(vectors, BETA, max_len)
-    subs = mining.subtrips(vectors, list(range(2, max_len + 1))).join(index.select("path_key"), "path_key", "left_semi")
+    index = cut(mining.supported_paths(vectors, BETA))
+    longest = index.agg(F.max("n_segments")).first()[0] or 2
+    subs = mining.subtrips(vectors, list(range(2, longest + 1))).join(index.select("path_key"), "path_key", "left_semi")
     return vectors, index, cut(regimes.fit(subs, k, restarts=1))
 
 
@@ -625,18 +629,18 @@ def _model(spark: SparkSession, sf: str, max_len: int = 3, k: int = 2) -> tuple[
 def least_energy_line_model(spark, sf):
     vectors, index, signs = _model(spark, sf)
     net = t.nation_network(spark, sf)
-    pairs = experiments.od_pairs(vectors, net, 40)
+    pairs = experiments.od_pairs(vectors, net)
     give = search.bounds_table(t.order_trips(spark, sf), "logged")
-    best, _ = search.least_energy(pairs.select("query_id", "origin", "target", "factor"), index, signs, net, give, 7)
-    return best.select("query_id", pf.label(F.col("path")).alias("path"), r6("cost", 2).alias("modelled_mwh"))
+    best, _ = search.least_energy(pairs.select("query_id", "origin", "target", "factor"), index, signs, net, give, SEGMENTS)
+    return best.select("query_id", pf.label(F.col("path")).alias("path"), r6("cost", 2).alias("modelled_mwh"), "status")
 
 
 @query()
 def search_trace(spark, sf):
     vectors, index, signs = _model(spark, sf)
     net = t.nation_network(spark, sf)
-    pairs = experiments.od_pairs(vectors, net, 10)
-    _, counters = search.least_energy(pairs.select("query_id", "origin", "target", "factor"), index, signs, net, search.bounds_table(t.order_trips(spark, sf)), 6)
+    pairs = experiments.od_pairs(vectors, net)
+    _, counters = search.least_energy(pairs.select("query_id", "origin", "target", "factor"), index, signs, net, search.bounds_table(t.order_trips(spark, sf)), SEGMENTS)
     return spark.createDataFrame([(c["segments"], c["candidates"], c["answered"]) for c in counters], "segments int, candidates long, answered long")
 
 
@@ -672,14 +676,16 @@ def unanswered_by_mean(spark, sf):
 
 @query()
 def route_savings(spark, sf):
-    rows = experiments.route_energies(_vectors(spark, sf), t.nation_network(spark, sf), BETA, 3, 40, 2, t.order_trips(spark, sf), max_segments=7)
+    rows = cut(experiments.route_energies(_vectors(spark, sf), t.nation_network(spark, sf), BETA, k=2, obs=t.order_trips(spark, sf), max_segments=SEGMENTS))
     return experiments.savings(rows).select("other", "n_pairs", r6("saving_of_sums").alias("saving_of_sums"), r6("mean_saving").alias("mean_saving"), r6("share_cheaper").alias("share_cheaper"))
 
 
 @query()
 def case_study(spark, sf):
-    net, vectors = t.nation_network(spark, sf), _vectors(spark, sf)
-    rows = experiments.route_energies(vectors, net, BETA, 3, 3, 2, t.order_trips(spark, sf), max_segments=7).cache()
+    """One OD pair: the least-energy path beside that of a router which knows the traffic (speeds of January's trips)."""
+    net, obs = t.nation_network(spark, sf), t.order_trips(spark, sf)
+    speeds = baselines.segment_speeds(obs).where("bucket = 1")
+    rows = cut(experiments.route_energies(_vectors(spark, sf), net, BETA, n_pairs=1, k=2, obs=obs, max_segments=SEGMENTS, speeds=speeds))
     one = rows.agg(F.min("query_id")).first()[0]
     return experiments.case_study(rows, net, one).withColumn("modelled_mwh", r6("modelled_mwh", 2))
 

@@ -63,14 +63,15 @@ def rebates(rows: DataFrame) -> DataFrame:
 
 
 REVISED = "trip_id long, pos int, regime int, vf double, dist double, total_mwh double"
-_STATE = "pos int, cost array<double>"
+_STATE = "cost array<double>, early map<int, double>"
 
 
 def revise(rows: DataFrame, signature_rows: list[lines.Regime], timeout_ms: int | None = None) -> DataFrame:
     """For each trip on one known path, after every new segment: regime, factor and whole energy as its costs so far say.
 
-    ``rows``: (trip_id, pos, energy_mwh) of a stream; the state is the costs so far, no longer than the path.  With
-    ``timeout_ms``, a trip whose next row does not come within that time is forgotten.
+    ``rows``: (trip_id, pos, energy_mwh) of a stream, in any order: the state is the costs so far, no longer than the path,
+    and the rows that came before one that they wait for; a row that was sent before is passed over.  With ``timeout_ms``, a
+    trip whose next row does not come within that time is forgotten.
     """
     n = len(signature_rows[0].base)
 
@@ -78,14 +79,15 @@ def revise(rows: DataFrame, signature_rows: list[lines.Regime], timeout_ms: int
         if state.hasTimedOut:
             state.remove()
             return
-        cost = list(state.get[1]) if state.exists else []
-        got = pd.concat(list(batches)).drop_duplicates("pos").sort_values("pos")
-        out = []
+        cost, early = (list(state.get[0]), dict(state.get[1])) if state.exists else ([], {})
+        got = pd.concat(list(batches))
         for pos, energy in zip(got["pos"].tolist(), got["energy_mwh"].tolist(), strict=True):
-            if pos != len(cost) + 1 or pos > n:
-                continue
-            cost.append(float(energy))
-            if pos >= 2:
+            if len(cost) < pos <= n:
+                early.setdefault(int(pos), float(energy))
+        out = []
+        while len(cost) + 1 in early:
+            cost.append(early.pop(len(cost) + 1))
+            if (pos := len(cost)) >= 2:
                 c = np.array(cost)
                 at, vf = lines.locate(c, signature_rows)
                 r = signature_rows[at]
@@ -93,7 +95,7 @@ def revise(rows: DataFrame, signature_rows: list[lines.Regime], timeout_ms: int
         if len(cost) >= n:
             state.remove()
         else:
-            state.update((len(cost), cost))
+            state.update((cost, early))
             if timeout_ms is not None:
                 state.setTimeoutDuration(timeout_ms)
         yield pd.DataFrame(out, columns=["trip_id", "pos", "regime", "vf", "dist", "total_mwh"])
@@ -102,6 +104,27 @@ def revise(rows: DataFrame, signature_rows: list[lines.Regime], timeout_ms: int
     return rows.groupBy("trip_id").applyInPandasWithState(step, REVISED, _STATE, "append", timeout)
 
 
+def attach(stream: DataFrame, network: DataFrame) -> DataFrame:
+    """Stream rows with what the network says of their segment: a stream-static join; rows of unknown segments stay."""
+    return stream.join(network.select("segment_id", "src", "dst", "length_m"), "segment_id", "left")
+
+
+def keep_rebates(stream: DataFrame, checkpoint: str, table: str) -> None:
+    """Rebates of all that has come, held in a Parquet table: each batch's minima and counts are merged with the last
+    version, and a version is named by its batch, so that a batch that is run again writes the same one."""
+    spark = stream.sparkSession
+
+    def upsert(rows: DataFrame, batch: int) -> None:
+        new = rebates(rows)
+        if batch:
+            new = new.unionByName(spark.read.parquet(f"{table}/version={batch - 1}"))
+        merged = new.groupBy("segment_id").agg(F.min("min_mwh").alias("min_mwh"), F.sum("n").alias("n"))
+        merged.write.mode("overwrite").parquet(f"{table}/version={batch}")
+
+    query = stream.writeStream.foreachBatch(upsert).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+
+
 def run_once(stream: DataFrame, checkpoint: str, sink: str, mode: str = "append") -> None:
     """All that is there, written as Parquet with exactly-once bookkeeping; a second call goes on where the first ended."""
     query = stream.writeStream.format("parquet").outputMode(mode).option("checkpointLocation", checkpoint).option("path", sink).trigger(availableNow=True).start()

@@ -144,18 +144,28 @@ def test_routing(spark, net):
 def test_table_search_agrees_with_heap(spark, vectors, obs, net, model):
     index, signs = model
     memory = search.index_in_memory(signs, net)
-    pairs = [(1, 0, 4, 3000.0), (2, 3, 8, 4000.0), (3, 10, 13, 3500.0)]
+    pairs = [(1, 0, 4, 3000.0), (2, 3, 8, 4000.0), (3, 10, 13, 3500.0), (4, 5, 5, 3000.0), (5, 7, 8, 3000.0), (6, 2, 4, 3300.0), (7, 0, 20, 3000.0)]
     queries = spark.createDataFrame(pairs, "query_id long, origin int, target int, factor double")
-    with pytest.warns(UserWarning, match="segments"):
-        best, counters = search.least_energy(queries, index, signs, net, None, 5)
-    got = {r["query_id"]: (r["cost"], tuple(r["path"])) for r in best.collect()}
+    best, counters = search.least_energy(queries, index, signs, net, None, 5)
+    got = {r["query_id"]: r for r in best.collect()}
+    assert set(got) == {q for q, *_ in pairs}
     for q, o, d, f in pairs:
-        want = [(memory.energy(p, f), p) for p in search.enumerate_paths(memory, o, d, 5) if len(p) > 1 and memory.chain(p)]
-        if want:
-            assert got[q][0] == pytest.approx(min(want)[0])
+        longer = [(memory.energy(p, f), p) for p in search.enumerate_paths(memory, o, d, 5) if len(p) > 1 and memory.chain(p)]
+        want = search.Heap(memory, None, 5).run(o, d, f)
+        if want is None:
+            assert got[q]["path"] is None and got[q]["cost"] is None and got[q]["status"] in ("none", "unfinished") and not longer
         else:
-            assert q not in got
+            assert got[q]["cost"] == pytest.approx(want[0]) and (not longer or got[q]["cost"] <= min(longer)[0] + 1e-9)
+            assert (o == d) == (got[q]["path"] == []) and tuple(got[q]["path"]) == want[1]
+    assert got[4]["status"] == "found" and got[1]["status"] == "unfinished"  # without a bound only a loop of nothing ends
     assert counters[0]["segments"] == 2
+    # with the bound the search ends by itself, and agrees with the order of cheapest first
+    give = search.bounds_table(obs, "logged") / 4
+    ended, _ = search.least_energy(queries.where("query_id in (3, 5, 6)"), index, signs, net, give, None)
+    for r in ended.collect():
+        _, o, d, f = pairs[r["query_id"] - 1]
+        want = search.Heap(memory, give, 50).run(o, d, f)
+        assert r["status"] == "found" and r["cost"] == pytest.approx(want[0])
     assert search.bounds_table(obs, "logged") <= 0 and search.bounds_table(obs, "none") is None
 
 
@@ -245,3 +255,34 @@ def test_trip_store_needs_no_shuffle(spark, obs):
     plan = spark.table("trip_store_test").groupBy("trip_id").agg(F.sum("energy_mwh"))._jdf.queryExecution().toString()
     assert "Exchange" not in plan
     spark.sql("drop table trip_store_test")
+
+
+def test_table_steps_follow_the_kernel(spark):
+    """Equal pairs at the start are passed over; a regime whose differences cancel out, or whose scale is 0, keeps a finite
+    direction: what the kernel does."""
+    def table(costs):
+        rows = [(1, [1, 2, 3], i, [float(x) for x in c], 0) for i, c in enumerate(costs)]
+        return spark.createDataFrame(rows, "path_key long, path array<int>, trip_id long, cost array<double>, regime int")
+
+    same = [[1.0, 1, 1], [1.0, 1, 1], [2.0, 3, 4], [1.0, 0, 0], [5.0, 5, 5], [2.0, 2, 1]]
+    got = regimes.first_pairs(table(same), 2).orderBy("regime").collect()
+    bases, slopes = lines.first_lines(np.array(same), 2, np.arange(6))
+    assert [r["base"] for r in got] == bases.tolist() and [r["slope"] for r in got] == slopes.tolist()
+    for costs in ([[4.0, 3, 5], [3.0, 1, 4], [5.0, 5, 6]], [[1.0, 2, 3], [1.0, 4, 5], [1.0, 3, 9]], [[2.0, 2, 2]] * 3, [[3.0, 1, 4], [4.0, 3, 5], [5.0, 5, 6]]):
+        r = regimes.update(table(costs)).first()
+        assert r["base"] == pytest.approx(np.mean(costs, 0).tolist())
+        assert r["slope"] == pytest.approx(lines.slope_of(np.array(costs), "anchor").tolist())
+
+
+def test_od_pairs_lie_on_their_trips(vectors, net):
+    from ecoroute.plans import experiments
+
+    pairs = experiments.od_pairs(vectors, net, 40)
+    rows = pairs.join(vectors.select("trip_id", F.col("path").alias("whole")), "trip_id").collect()
+    assert len(rows) == 40
+    ends = {r["segment_id"]: (r["src"], r["dst"]) for r in net.collect()}
+    for r in rows:
+        own, at = r["path"], r["whole"].index(r["path"][0])
+        assert len(own) >= 3 and r["whole"][at : at + len(own)] == own and r["origin"] != r["target"]
+        assert (ends[own[0]][0], ends[own[-1]][1]) == (r["origin"], r["target"])
+    assert any(len(r["path"]) < len(r["whole"]) for r in rows)
