@@ -25,3 +25,43 @@ def test_queries_are_registered():
 
     names = list(e.queries())
     assert all(any(n.startswith(f"op{k}_") for n in names) for k in range(1, 11)) and "pipeline" in names
+
+
+def test_line_and_near_duplicate_stages_against_brute_force(spark, tmp_path):
+    """Two stages in a row on planted lines and near copies: what is left equals a brute-force run, texts and ids."""
+    import random
+
+    import corpus_pipeline as p
+
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choices("abcdefghijk", k=6))
+    texts = []
+    for _ in range(20):
+        base = [word() for _ in range(rng.randint(60, 150))]
+        for _ in range(4):
+            own = [word() if rng.random() < 0.012 else w for w in base]
+            texts.append("\n".join([" Shared   LINE " if rng.random() < 0.5 else "shared   line", " ".join(own), word()]))
+    texts += ["Shared   line", None, "", "\n", texts[5], texts[5].upper()]
+    kind = "doc_id long, text string, lang string, source string, n_chars int"
+    docs = spark.createDataFrame([(k, t, "en", "x", len(t or "")) for k, t in enumerate(texts)], kind)
+
+    key = lambda x: x.strip(" \t\n\x0b\f\r").lower()
+    held = [{key(x) for x in (t or "").split("\n")} for t in texts]
+    often = {k for ks in held for k in ks if k and sum(k in other for other in held) >= 10}
+    left = ["\n".join(x for x in (t or "").split("\n") if key(x) not in often) for t in texts]
+    assert often == {"shared   line"}
+
+    sets = [set(zip(*[w[i:] for i in range(min(5, len(w)))], strict=False)) if (w := t.lower().split()) else set() for t in left]
+    root = list(range(len(left)))
+    for b in range(len(left)):
+        for a in range(b):
+            if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
+                low, high = sorted((root[a], root[b]))
+                root = [low if r == high else r for r in root]
+
+    lines = p.drop_lines(spark, docs, "")
+    lines.write.parquet(str(tmp_path / "lines"))
+    lines = spark.read.parquet(str(tmp_path / "lines"))
+    assert {r["doc_id"]: (r["text"] or "", r["n_chars"]) for r in lines.collect()} == {k: (t, len(t)) for k, t in enumerate(left)}
+    kept = p.keep_first(spark, lines, "").collect()
+    assert {r["doc_id"] for r in kept} == set(root) and len(kept) == len(set(root)) < len(texts)
