@@ -59,7 +59,7 @@ STAGES = [
     ("benchmark decontamination", drop_benchmark),
     ("byte-level bpe", to_tokens),
 ]
-#: The learned rules and the tokenizer cannot be said in SQL; tests compare the pipeline with brute force.
+#: The learned rules and the tokenizer cannot be said in SQL; tests compare single stages, and lines and near copies in a row, with brute force.
 ORACLE_SQL = None
 
 
