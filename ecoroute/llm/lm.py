@@ -43,6 +43,8 @@ from ecoroute.llm.packing import EliasFano, pack, rises, spread, unpack
 DISCOUNT = 0.75
 #: Text bytes for each shard, and the parts over which one first word's pairs are spread.
 SHARD_BYTES, FAN = 16 << 20, 8
+#: Text bytes that are scored at once.
+SCORED_BYTES = 2 << 20
 #: Tokens that a task counts before it sends, fewer than 2 ** 21: three places in a block's words make one number.
 BLOCK = 2_000_000
 _PLACE = np.uint64(21)
@@ -236,6 +238,7 @@ def mapped(root: str, name: str) -> list[np.ndarray]:
                 own.write(piece)
             own.flush()
             whole = np.memmap(own, np.uint8, "r")
+    whole = whole.view(np.ndarray)
     n = int(whole[:8].view(np.uint64)[0])
     heads = [struct.unpack_from("<cQ", whole[8 + 9 * k : 17 + 9 * k].tobytes()) for k in range(n)]
     at, out = 8 + 9 * n, []
@@ -362,7 +365,7 @@ class Words:
 
     def __init__(self, root: str, shard: int):
         got = mapped(root, f"words-{shard}")
-        self.keys, (self.small, self.large, self.big) = EliasFano.of(got) if got else EliasFano.of(EliasFano.arrays(np.zeros(0, np.uint64))), got[3:] or [np.zeros(0, np.int64)] * 3
+        self.keys, (self.small, self.large, self.big) = EliasFano.of(got) if got else EliasFano.of(EliasFano.arrays(np.zeros(0, np.uint64))), got[4:] or [np.zeros(0, np.int64)] * 3
         weights = mapped(root, f"weights-{shard}")
         self.weights = weights[0] if weights else None
 
@@ -377,10 +380,10 @@ class Level:
     """A shard's contexts, pairs and triples."""
 
     def __init__(self, got: list[np.ndarray]):
-        self.contexts, self.to_pairs, self.pairs = (EliasFano.of(got[k : k + 3]) for k in (0, 3, 6))
-        self.counts, self.weights = got[9:11]
-        self.to_triples, self.triples = EliasFano.of(got[11:14]), EliasFano.of(got[14:17])
-        self.shares = got[17]
+        self.contexts, self.to_pairs, self.pairs = (EliasFano.of(got[k : k + 4]) for k in (0, 4, 8))
+        self.counts, self.weights = got[12:14]
+        self.to_triples, self.triples = EliasFano.of(got[14:18]), EliasFano.of(got[18:22])
+        self.shares = got[22]
 
     @staticmethod
     def below(pointers: EliasFano, level: EliasFano, parent: np.ndarray, key: np.ndarray) -> np.ndarray:
@@ -474,7 +477,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
             _loaded[model.root] = Trie(model)
         trie = _loaded[model.root]
         for batch in batches:
-            for a, b in slices(batch.column(1)):
+            for a, b in slices(batch.column(1), SCORED_BYTES):
                 h, sizes = tokens_of(batch.column(1).slice(a, b - a))
                 got = [trie.probability(g) for g in blocks(h, sizes)]
                 counts, p = (np.concatenate([x[k] for x in got]) for k in (0, 1))

@@ -55,16 +55,21 @@ class EliasFano:
     stands for each number), low parts packed.  ``value`` reads a place; ``find`` gives a number's place, where the zeros'
     ranks bound its range; ``successor`` searches ranges that the caller knows."""
 
-    def __init__(self, n: int, low_bits: int, upper: np.ndarray, lower: np.ndarray):
-        self.n, self.low_bits, self.upper, self.lower = n, low_bits, upper, lower
-        self.bytes = np.ascontiguousarray(upper).view(np.uint8)
-        kind = np.int32 if len(self.bytes) < 1 << 28 else np.int64
-        self.ones = np.concatenate([[0], np.cumsum(np.bitwise_count(self.bytes), dtype=kind)]).astype(kind)
-        self.zeros = 8 * np.arange(len(self.bytes) + 1, dtype=kind) - self.ones
+    def __init__(self, n: int, low_bits: int, upper: np.ndarray, lower: np.ndarray, ones: np.ndarray):
+        self.n, self.low_bits, self.lower, self.ones = n, low_bits, lower, ones
+        self.bytes = upper.view(np.uint8).reshape(-1, 4)  # a row for each rank in ``ones``
+        self._zeros: np.ndarray | None = None
+
+    @property
+    def zeros(self) -> np.ndarray:
+        """Zeros before each row; held only for levels that ``find`` is asked of."""
+        if self._zeros is None:
+            self._zeros = 32 * np.arange(len(self.ones)) - self.ones
+        return self._zeros
 
     @staticmethod
     def arrays(values: np.ndarray) -> list[np.ndarray]:
-        """[(n, low bits), upper words, lower words] of rising uint64 numbers."""
+        """[(n, low bits), upper words, lower words, ones before each 32 bits of the upper] of rising uint64 numbers."""
         n, most = len(values), int(values[-1]) if len(values) else 0
         low = max(0, most.bit_length() - max(1, n.bit_length()))
         high = (values >> np.uint64(low)).astype(np.int64)
@@ -79,11 +84,12 @@ class EliasFano:
             np.bitwise_or.at(lower, word, part << shift)
             over = shift + np.uint64(low) > 64
             np.bitwise_or.at(lower, word[over] + 1, part[over] >> (np.uint64(64) - shift[over]))
-        return [np.array([n, low], np.int64), upper, lower]
+        ranks = np.concatenate([[0], np.cumsum(np.bitwise_count(upper.view(np.uint32)), dtype=np.int64)])
+        return [np.array([n, low], np.int64), upper, lower, ranks.astype(np.uint32 if n < 1 << 32 else np.int64)]
 
     @staticmethod
     def of(arrays: list[np.ndarray]) -> EliasFano:
-        return EliasFano(int(arrays[0][0]), int(arrays[0][1]), arrays[1], arrays[2])
+        return EliasFano(int(arrays[0][0]), int(arrays[0][1]), *arrays[1:4])
 
     def low_of(self, i: np.ndarray) -> np.ndarray:
         if not self.low_bits:
@@ -95,16 +101,25 @@ class EliasFano:
         more = np.where(shift > 0, self.lower[word + 1] << ((np.uint64(64) - shift) & np.uint64(63)), np.uint64(0))
         return (first | more) & ((U1 << low) - U1)
 
+    @staticmethod
+    def _nth(rows: np.ndarray, k: np.ndarray) -> np.ndarray:
+        """Bit place of the k-th one (from 1) of each row of four bytes."""
+        upto = np.bitwise_count(rows)
+        np.cumsum(upto, axis=1, out=upto)
+        byte = (upto[:, :3] < k[:, None]).sum(axis=1)
+        at = np.arange(len(rows))
+        before = np.where(byte > 0, upto[at, byte - 1], 0)
+        return byte * 8 + _NTH[rows[at, byte], k - before]
+
     def after_zeros(self, k: np.ndarray) -> np.ndarray:
         """Bit position just after the k-th zero (0 for k = 0)."""
-        k = k.astype(self.zeros.dtype)
-        at = np.maximum(np.searchsorted(self.zeros, k, side="left") - 1, 0)
-        return np.where(k > 0, at * 8 + _NTH[~self.bytes[at], np.maximum(k - self.zeros[at], 0)].astype(np.int64) + 1, 0)
+        row = np.maximum(np.searchsorted(self.zeros, k, side="left") - 1, 0)
+        return np.where(k > 0, row * 32 + self._nth(~self.bytes[row], np.maximum(k - self.zeros[row], 1)) + 1, 0)
 
     def value(self, i: np.ndarray) -> np.ndarray:
         """The number at each place."""
-        at = np.searchsorted(self.ones, i.astype(self.ones.dtype), side="right") - 1
-        high = at * 8 + _NTH[self.bytes[at], i + 1 - self.ones[at]].astype(np.int64) - i
+        row = np.searchsorted(self.ones, i.astype(self.ones.dtype), side="right") - 1
+        high = row * 32 + self._nth(self.bytes[row], i + 1 - self.ones[row].astype(np.int64)) - i
         return (high.astype(np.uint64) << np.uint64(self.low_bits)) | self.low_of(i)
 
     def find(self, values: np.ndarray) -> np.ndarray:
