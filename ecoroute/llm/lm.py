@@ -66,14 +66,6 @@ def tokens_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return (known[flat.indices.to_numpy(zero_copy_only=False)] if len(flat) else np.zeros(0, np.uint64)), sizes
 
 
-def _distinct(parents: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(distinct rising places, where each place stands among them), by a table: places are dense."""
-    low = parents.min()
-    table = np.zeros(parents.max() - low + 1, np.int32)
-    table[parents - low] = 1
-    return np.flatnonzero(table) + low, (np.cumsum(table, dtype=np.int32) - 1)[parents - low]
-
-
 @dataclass
 class Grams:
     """A block of tokens as places in its distinct ``words``: two tokens that stand before the block, and the block's own;
@@ -386,16 +378,15 @@ class Level:
         self.shares = got[22]
 
     @staticmethod
-    def below(pointers: EliasFano, level: EliasFano, parent: np.ndarray, key: np.ndarray) -> np.ndarray:
+    def ranges(pointers: EliasFano, parent: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(first place, end) of each parent's successors; parents rise, and each one's range is read once."""
+        own, times = _runs(parent)
+        return tuple(np.repeat(pointers.value(x).astype(np.int64), times) for x in (own, own + 1))
+
+    @staticmethod
+    def below(level: EliasFano, ranges: tuple[np.ndarray, np.ndarray], parent: np.ndarray, key: np.ndarray) -> np.ndarray:
         """Place of each successor in its parent's range, -1 where there is none."""
-        out = np.full(len(parent), -1, np.int64)
-        known = np.flatnonzero(parent >= 0)
-        if len(known):
-            # parents repeat: read each one's range once
-            own, at = _distinct(parent[known])
-            lo, hi = (pointers.value(x).astype(np.int64)[at] for x in (own, own + 1))
-            out[known] = level.successor(lo, hi, (parent[known].astype(np.uint64) << np.uint64(KEY_BITS)) | key[known])
-        return out
+        return level.successor(*ranges, (parent.astype(np.uint64) << np.uint64(KEY_BITS)) | key, KEY_BITS)
 
 
 class Trie:
@@ -449,16 +440,21 @@ class Trie:
         owner = pair_shard(grams.words[left], grams.words[right], self.model.shards)
         later = np.flatnonzero(~grams.first)
         after = dict(self._by_shard(owner[pair_of[later]]))
-        place = np.full(len(pairs), -1, np.int64)
+        place, start, end = np.full(len(pairs), -1, np.int64), np.zeros(len(pairs), np.int64), np.zeros(len(pairs), np.int64)
         for s, mine in self._by_shard(owner):
             if (level := self._grams(s)) is None:
                 continue
-            found = level.below(level.to_pairs, level.pairs, level.contexts.find(_context(grams.words[left[mine]])), keys[right[mine]])
+            context = level.contexts.find(_context(grams.words[left[mine]]))  # pairs rise by the hash of their first word
+            mine, context = mine[context >= 0], context[context >= 0]
+            found = level.below(level.pairs, level.ranges(level.to_pairs, context), context, keys[right[mine]])
             mine, found = mine[found >= 0], found[found >= 0]
             place[mine], seen[mine], go_on[mine] = found, counts_of(level.counts[found]), shares_of(level.weights[found])
+            start[mine], end[mine] = level.ranges(level.to_triples, found)
             if s in after:
                 tokens = later[after[s]]
-                found = level.below(level.to_triples, level.triples, place[pair_of[tokens]], keys[own[tokens]])
+                pair = pair_of[tokens]
+                tokens, pair = tokens[place[pair] >= 0], pair[place[pair] >= 0]
+                found = level.below(level.triples, (start[pair], end[pair]), place[pair], keys[own[tokens]])
                 share[tokens[found >= 0]] = shares_of(level.shares[found[found >= 0]])
         two = np.where(seen > 0, (seen - DISCOUNT) / np.maximum(counts[left], 1), 0) + weights[left] * alone[right]
         two = two[pair_of[1:]]

@@ -44,10 +44,13 @@ def rises(a: np.ndarray) -> np.ndarray:
     return np.diff(a, prepend=a.dtype.type(0))
 
 
-#: Bit place of the k-th one (from 1) of each byte.
+#: Bit place of the k-th one (from 1) of each byte: nine entries for a byte.
 _NTH = np.zeros((256, 9), np.uint8)
 for _byte in range(256):
     _NTH[_byte, 1 : 1 + _byte.bit_count()] = [k for k in range(8) if _byte >> k & 1]
+_NTH = _NTH.ravel()
+#: Rounds of a search that guess the place from the keys; later ones halve the range.
+GUESSES = 8
 
 
 class EliasFano:
@@ -57,7 +60,7 @@ class EliasFano:
 
     def __init__(self, n: int, low_bits: int, upper: np.ndarray, lower: np.ndarray, ones: np.ndarray):
         self.n, self.low_bits, self.lower, self.ones = n, low_bits, lower, ones
-        self.bytes = upper.view(np.uint8).reshape(-1, 4)  # a row for each rank in ``ones``
+        self.rows = upper.view(np.uint32)  # one for each rank in ``ones``
         self._zeros: np.ndarray | None = None
 
     @property
@@ -103,23 +106,23 @@ class EliasFano:
 
     @staticmethod
     def _nth(rows: np.ndarray, k: np.ndarray) -> np.ndarray:
-        """Bit place of the k-th one (from 1) of each row of four bytes."""
-        upto = np.bitwise_count(rows)
-        np.cumsum(upto, axis=1, out=upto)
-        byte = (upto[:, :3] < k[:, None]).sum(axis=1)
-        at = np.arange(len(rows))
-        before = np.where(byte > 0, upto[at, byte - 1], 0)
-        return byte * 8 + _NTH[rows[at, byte], k - before]
+        """Bit place of the k-th one (from 1) of each 32 bits."""
+        upto = np.bitwise_count(rows.view(np.uint8)).view(np.uint32) * np.uint32(0x01010101)  # byte j: ones up to it
+        ends = upto.view(np.uint8).reshape(-1, 4)
+        shift = ((ends[:, 0] < k).astype(np.uint32) + (ends[:, 1] < k) + (ends[:, 2] < k)) << np.uint32(3)
+        before = ((upto << np.uint32(8)) >> shift) & np.uint32(255)
+        byte = (rows >> shift) & np.uint32(255)
+        return shift + _NTH[byte * 9 + (k - before)].astype(np.int64)
 
     def after_zeros(self, k: np.ndarray) -> np.ndarray:
         """Bit position just after the k-th zero (0 for k = 0)."""
         row = np.maximum(np.searchsorted(self.zeros, k, side="left") - 1, 0)
-        return np.where(k > 0, row * 32 + self._nth(~self.bytes[row], np.maximum(k - self.zeros[row], 1)) + 1, 0)
+        return np.where(k > 0, row * 32 + self._nth(~self.rows[row], np.maximum(k - self.zeros[row], 1)) + 1, 0)
 
     def value(self, i: np.ndarray) -> np.ndarray:
         """The number at each place."""
         row = np.searchsorted(self.ones, i.astype(self.ones.dtype), side="right") - 1
-        high = row * 32 + self._nth(self.bytes[row], i + 1 - self.ones[row].astype(np.int64)) - i
+        high = row * 32 + self._nth(self.rows[row], i + 1 - self.ones[row].astype(np.int64)) - i
         return (high.astype(np.uint64) << np.uint64(self.low_bits)) | self.low_of(i)
 
     def find(self, values: np.ndarray) -> np.ndarray:
@@ -140,16 +143,27 @@ class EliasFano:
             live = live[lo[live] < hi[live]]
         return out
 
-    def successor(self, lo: np.ndarray, hi: np.ndarray, want: np.ndarray) -> np.ndarray:
-        """Place of each wanted number inside [lo, hi), -1 where it is absent."""
-        out, lo, hi = np.full(len(want), -1, np.int64), lo.copy(), hi.copy()
+    def successor(self, lo: np.ndarray, hi: np.ndarray, want: np.ndarray, bits: int = 64) -> np.ndarray:
+        """Place of each wanted number inside [lo, hi), -1 where it is absent.  The numbers of a range share all but their
+        last ``bits``, which are hashes: a place is guessed between the nearest numbers known on both sides."""
+        out = np.full(len(want), -1, np.int64)
         live = np.flatnonzero(lo < hi)
+        lo, hi, want = lo[live], hi[live], want[live]
+        rest = np.uint64((1 << bits) - 1)
+        below, above = want & ~rest, want | rest
+        rounds = 0
         while len(live):
-            mid = (lo[live] + hi[live]) >> 1
+            if rounds < GUESSES:
+                share = (want - below) / np.maximum(above - below, U1).astype(np.float64)
+                mid = np.minimum(lo + (share * (hi - lo)).astype(np.int64), hi - 1)
+            else:
+                mid = (lo + hi) >> 1
+            rounds += 1
             got = self.value(mid)
-            out[live[got == want[live]]] = mid[got == want[live]]
-            less = got < want[live]
-            lo[live] = np.where(less, mid + 1, lo[live])
-            hi[live] = np.where(less, hi[live], mid)
-            live = live[lo[live] < hi[live]]
+            hit, less = got == want, got < want
+            out[live[hit]] = mid[hit]
+            lo, below = np.where(less, mid + 1, lo), np.where(less, got, below)
+            hi, above = np.where(less, hi, mid), np.where(less, above, got)
+            on = np.flatnonzero((lo < hi) & ~hit)
+            live, lo, hi, want, below, above = (x[on] for x in (live, lo, hi, want, below, above))
         return out

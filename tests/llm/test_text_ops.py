@@ -410,6 +410,24 @@ def test_elias_fano():
         assert EliasFano.of(EliasFano.arrays(v)).successor(lo, hi, q).tolist() == [inside.get(int(x), -1) for x in q]
 
 
+def test_successors_of_a_context():
+    """Each parent's range, with hashed keys and with keys that crowd at one end, where guesses help least."""
+    from ecoroute.llm.packing import EliasFano
+
+    rng = np.random.default_rng(2)
+    for crowded in (False, True):
+        sizes = rng.integers(0, 200, 50)
+        key = (np.arange(sizes.sum()) % 200 if crowded else rng.integers(0, 1 << 28, sizes.sum())).astype(np.uint64)
+        parents = np.repeat(np.arange(50, dtype=np.uint64), sizes)
+        v = np.unique((parents << np.uint64(28)) | key)
+        edges = np.searchsorted((v >> np.uint64(28)).astype(np.int64), np.arange(51))
+        q = np.concatenate([v, v ^ np.uint64(1), (rng.integers(0, 50, 500).astype(np.uint64) << np.uint64(28)) | rng.integers(0, 1 << 28, 500).astype(np.uint64)])
+        own = (q >> np.uint64(28)).astype(np.int64)
+        at = {int(x): k for k, x in enumerate(v)}
+        got = EliasFano.of(EliasFano.arrays(v)).successor(edges[own], edges[own + 1], q, 28)
+        assert got.tolist() == [at.get(int(x), -1) for x in q]
+
+
 def test_substring_dedup(docs, rows, empty, monkeypatch):
     from ecoroute.llm import substring_dedup as o
 
