@@ -6,7 +6,7 @@ lower-case and digits shortened), with marks where a word repeats the one or two
 never had still count.  A text is the mean of its words' vectors beside the mean of its shapes' vectors.
 
 The network is fitted on the driver from a bounded sample of labelled rows: at most ``MAX_ROWS`` rows, those with the
-lowest id hashes, and of these as many as hold ``MAX_BYTES`` of text.  Temperature: on a fifth of the sample that the
+lowest id hashes, and of these, in that order, each one whose text still fits into ``MAX_BYTES``.  Temperature: on a fifth of the sample that the
 network has not seen, the divisor of its logits with the least log loss.
 
 Defined results: null and empty texts pool to zero vectors and get a score like any other; texts are taken whole; rows
@@ -163,12 +163,12 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, max_bytes:
     sized = rows.select("doc_id", "label", F.octet_length("text").alias("n"), F.xxhash64("doc_id").alias("h")).dropDuplicates(["doc_id"]).orderBy("h", "doc_id").collect()
     held, size = [], 0
     for r in sized:
-        if (size := size + r["n"]) > max_bytes:
-            break
-        held.append((r["doc_id"],))
+        if size + r["n"] <= max_bytes:
+            size += r["n"]
+            held.append((r["doc_id"],))
     if not held:
         return Classifier(Pooling.fit([]), Network.fit(np.zeros((0, WORD_DIMS + SHAPE_DIMS)), np.zeros(0)))
-    wanted = F.broadcast(docs.sparkSession.createDataFrame(held, "doc_id long"))
+    wanted = F.broadcast(docs.sparkSession.createDataFrame(held, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}"))
     got = rows.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"]).collect()
     got = sorted(((r["doc_id"], r["label"], bytes(r["text"])) for r in got), key=lambda r: (xxhash.xxh64_intdigest(str(r[0])), r[0]))
     pooling = Pooling.fit([t for _, _, t in got])
