@@ -136,3 +136,19 @@ def segment_rebates(obs: DataFrame) -> DataFrame:
 def rebate_bound(obs: DataFrame) -> DataFrame:
     """One row: how many segments can return energy, and the sum of the largest returns."""
     return segment_rebates(obs).agg(F.count(F.lit(1)).alias("n_segments"), F.coalesce(F.sum("min_mwh"), F.lit(0)).alias("bound_mwh"))
+
+
+def screened_support(vectors: DataFrame, lengths: list[int], beta: int, width: int = 1 << 16, depth: int = 3) -> DataFrame:
+    """(path_key, path, n_segments, support) of the stretches with at least ``beta`` trips, behind a count-min screen.
+
+    A first pass counts keys in ``depth`` rows of ``width`` cells, combined before the shuffle; a cell never holds less than
+    the trips of a stretch in it, so only stretches with ``beta`` in each of their cells are counted exactly and none that
+    is supported is lost.  What is broadcast is bounded by ``width * depth`` cells, whatever the data.
+    """
+    rows = _stretches(vectors, lengths)
+    cell = lambda r: F.pmod(F.xxhash64("path_key", F.lit(r)), F.lit(width))
+    cells = rows.select(F.posexplode(F.array(*map(cell, range(depth)))).alias("r", "cell"))
+    full = cut(cells.groupBy("r", "cell").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= beta).select("r", "cell"))
+    for r in range(depth):
+        rows = rows.withColumn("cell", cell(r)).join(F.broadcast(full.where(F.col("r") == r).select("cell")), "cell", "left_semi").drop("cell")
+    return _counted(rows).where(F.col("support") >= beta)

@@ -194,6 +194,11 @@ def _support_query(n: int):
 for _n in range(2, 7):
     _support_query(_n)
 
+@query(_with(_F1, _SUB.format(n=3), f"select {_LABEL} as path, count(*) as support from sub3 group by path having count(*) >= {BETA}"))
+def support_screened(spark, sf):
+    return mining.screened_support(_vectors(spark, sf), [3], BETA).select(pf.label(F.col("path")).alias("path"), "support")
+
+
 _ALL_SUPPORTS = " union all ".join(f"select path, len(path) as n, count(*) as support from sub{n} group by path" for n in (2, 3, 4, 5, 6))
 _SUBS = ", ".join(_SUB.format(n=n) for n in (2, 3, 4, 5, 6))
 _INDEX = _F1 + ", " + _SUBS + f", sup as ({_ALL_SUPPORTS}), idx as (select * from sup where support >= {BETA})"

@@ -51,6 +51,7 @@ QUERIES: dict[str, tuple[str, str]] = {
     "fn_variant": ("events", "select event_id, variant_get(parse_json(props), '$.k', 'int') as k from events"),
     "fn_conditional": ("customer", "select c_custkey, case when c_acctbal < 0 then 'debt' when c_acctbal < 1000 then 'low' else 'high' end as class, nullif(c_mktsegment, 'BUILDING') as other from customer"),
     "fn_array": ("nation", "select n_nationkey, cast(aggregate(transform(sequence(0, n_nationkey), x -> x * 2), 0, (a, x) -> a + x) as bigint) as s, size(array_distinct(transform(sequence(0, n_nationkey), x -> x % 3))) as d from nation"),
+    "fn_map": ("orders", "select o_custkey, m['F'] as n_f, m['O'] as n_o, cardinality(m) as n_statuses, element_at(map_keys(m), 1) as first_status from (select o_custkey, map_from_entries(sort_array(collect_list(struct(o_orderstatus, n)))) as m from (select o_custkey, o_orderstatus, count(*) as n from orders group by o_custkey, o_orderstatus) x group by o_custkey) y"),
     "fn_regex": ("pages", "select page_id, size(regexp_extract_all(html, '<a ', 0)) as n_links from pages"),
     "fn_documents": ("documents", "select lang, count(*) as n, sum(length(text)) as chars from documents group by lang"),
 }
@@ -69,6 +70,7 @@ ORACLES: dict[str, str] = {
     "fn_json": "select event_id, cast(json_extract_string(props, '$.k') as integer) as k from events",
     "fn_variant": "select event_id, cast(json_extract_string(props, '$.k') as integer) as k from events",
     "fn_array": "select n_nationkey, cast(n_nationkey * (n_nationkey + 1) as bigint) as s, cast(least(n_nationkey + 1, 3) as integer) as d from nation",
+    "fn_map": "select o_custkey, max(n) filter (where o_orderstatus = 'F') as n_f, max(n) filter (where o_orderstatus = 'O') as n_o, cast(count(*) as integer) as n_statuses, min(o_orderstatus) as first_status from (select o_custkey, o_orderstatus, count(*) as n from orders group by o_custkey, o_orderstatus) x group by o_custkey",
     "fn_regex": "select page_id, cast(len(regexp_extract_all(html, '<a ')) as integer) as n_links from pages",
     "fn_documents": "select lang, count(*) as n, cast(sum(length(text)) as bigint) as chars from documents group by lang",
 }
