@@ -16,6 +16,7 @@ null ids come after all others; texts shorter than a window lose nothing; texts
 from __future__ import annotations
 
 import hashlib
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -54,7 +55,17 @@ class Chunk:
         self.start = np.flatnonzero(doc_of[:n] == doc_of[width - 1 :]) if n > 0 else np.zeros(0, np.int64)
         self.doc = doc_of[self.start] if len(self.start) else np.zeros(0, np.int64)
         self.width = width
-        self.h1, self.h2 = (self._rolled(np.array([xxhash.xxh64_intdigest(w, seed) for w in known], np.uint64), at, n, _ODD[seed]) for seed in (0, 1))
+        self._words = known, at, n
+        self.h1 = self._hashed(0)
+
+    @cached_property
+    def h2(self) -> np.ndarray:
+        """The other half of each window's hash; the sketches do without it."""
+        return self._hashed(1)
+
+    def _hashed(self, seed: int) -> np.ndarray:
+        known, at, n = self._words
+        return self._rolled(np.array([xxhash.xxh64_intdigest(w, seed) for w in known], np.uint64), at, n, _ODD[seed])
 
     def _rolled(self, of_word: np.ndarray, at: np.ndarray, n: int, odd: np.uint64) -> np.ndarray:
         if not len(self.start):
@@ -67,26 +78,29 @@ class Chunk:
         return (h * _ODD[3]) ^ (h >> np.uint64(29))
 
     def cells(self, shards: int, log_cells: int) -> tuple[np.ndarray, np.ndarray, list]:
-        """Distinct first hashes, whether they start in two documents, and per sketch row (cells with shard in front,
-        each hash's place among them)."""
-        order = np.argsort(self.h1, kind="stable")
+        """Each window's place among the distinct first hashes, whether those start in two documents, and per sketch row
+        (cells with shard in front, each hash's place among them)."""
+        order = np.argsort(self.h1)
         h, ids = self.h1[order], self.ids[self.doc[order]]
-        first = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]])) if len(h) else np.zeros(0, np.int64)
-        last = np.append(first[1:], len(h)) - 1 if len(h) else first
-        u, many = h[first], ids[first] != ids[last]
+        new = np.concatenate([[True], h[1:] != h[:-1]]) if len(h) else np.zeros(0, bool)
+        rank = np.cumsum(new) - 1
+        place_of = np.empty(len(h), np.int64)
+        place_of[order] = rank
+        u, many = h[new], np.zeros(int(new.sum()), bool)
+        many[rank[1:][~new[1:] & (ids[1:] != ids[:-1])]] = True
         shard = (u % np.uint64(shards)) << np.uint64(log_cells)
         rows = [np.unique(shard | ((u * odd) >> np.uint64(64 - log_cells)), return_inverse=True) for odd in _ODD[:ROWS]]
-        return u, many, rows
+        return place_of, many, rows
 
     def repeated(self, answers: dict[int, list[np.ndarray]], shards: int, log_cells: int) -> np.ndarray:
         """Windows (positions in ``start``) that the merged sketches estimate in two documents or more."""
-        u, _, rows = self.cells(shards, log_cells)
-        sure = np.ones(len(u), bool)
+        place_of, many, rows = self.cells(shards, log_cells)
+        sure = np.ones(len(many), bool)
         for r, (cells, place) in enumerate(rows):
             owner = cells >> np.uint64(log_cells)
             full = [np.unpackbits(answers[s][r], count=int(n)) for s, n in zip(*np.unique(owner, return_counts=True), strict=True)]
             sure &= np.concatenate([np.zeros(0, np.uint8), *full]).astype(bool)[place]
-        return np.flatnonzero(sure[np.searchsorted(u, self.h1)]) if len(u) else np.zeros(0, np.int64)
+        return np.flatnonzero(sure[place_of])
 
     def candidates(self, at: np.ndarray, shards: int) -> tuple[np.ndarray, ...]:
         """Distinct windows among those at ``at``, by (shard, h1, h2): shard, h1, h2, smallest doc_id; and each one's place."""
