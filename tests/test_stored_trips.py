@@ -28,3 +28,9 @@ def files_seen(monkeypatch, module, name, at, run):
 def test_the_case_study_router_takes_stored_speeds(spark, monkeypatch):
     files = files_seen(monkeypatch, routing, "fastest", 2, lambda: registry.case_study(spark, TINY))
     assert not [f for f in files if "lineitem" in f]
+
+
+def test_od_pairs_read_the_trips_once(spark):
+    trips = spark.createDataFrame([(1, [0, 2, 4], [1.0, 1.0, 1.0], 3.0)], "trip_id long, path array<int>, cost array<double>, vehicle_factor double")
+    plan = experiments.od_pairs(trips, t.nation_network(spark, TINY))._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("LogicalRDD [trip_id") == 1
