@@ -34,3 +34,8 @@ def test_od_pairs_read_the_trips_once(spark):
     trips = spark.createDataFrame([(1, [0, 2, 4], [1.0, 1.0, 1.0], 3.0)], "trip_id long, path array<int>, cost array<double>, vehicle_factor double")
     plan = experiments.od_pairs(trips, t.nation_network(spark, TINY))._jdf.queryExecution().optimizedPlan().toString()
     assert plan.count("LogicalRDD [trip_id") == 1
+
+
+def test_the_residual_bound_takes_stored_trips(spark, monkeypatch):
+    files = files_seen(monkeypatch, mining, "segment_rebates", 0, lambda: registry.least_energy_residual_bound(spark, TINY))
+    assert files and not [f for f in files if "lineitem" in f]
