@@ -39,3 +39,8 @@ def test_od_pairs_read_the_trips_once(spark):
 def test_the_residual_bound_takes_stored_trips(spark, monkeypatch):
     files = files_seen(monkeypatch, mining, "segment_rebates", 0, lambda: registry.least_energy_residual_bound(spark, TINY))
     assert files and not [f for f in files if "lineitem" in f]
+
+
+def test_the_traced_search_takes_its_bound_from_stored_trips(spark, monkeypatch):
+    files = files_seen(monkeypatch, search, "bounds_table", 0, lambda: registry.search_trace(spark, TINY))
+    assert files and not [f for f in files if "lineitem" in f]
