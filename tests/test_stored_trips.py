@@ -44,3 +44,8 @@ def test_the_residual_bound_takes_stored_trips(spark, monkeypatch):
 def test_the_traced_search_takes_its_bound_from_stored_trips(spark, monkeypatch):
     files = files_seen(monkeypatch, search, "bounds_table", 0, lambda: registry.search_trace(spark, TINY))
     assert files and not [f for f in files if "lineitem" in f]
+
+
+def test_the_savings_take_their_bound_from_stored_trips(spark, monkeypatch):
+    files = files_seen(monkeypatch, search, "bounds_table", 0, lambda: registry.route_savings(spark, TINY))
+    assert files and not [f for f in files if "lineitem" in f]
