@@ -2,7 +2,7 @@
 
 import pytest
 
-from ecoroute.operators import mining, routing, search
+from ecoroute.operators import mining, regimes, routing, search
 from ecoroute.plans import experiments, registry
 from ecoroute.sources import tables as t
 
@@ -49,3 +49,7 @@ def test_the_traced_search_takes_its_bound_from_stored_trips(spark, monkeypatch)
 def test_the_savings_take_their_bound_from_stored_trips(spark, monkeypatch):
     files = files_seen(monkeypatch, search, "bounds_table", 0, lambda: registry.route_savings(spark, TINY))
     assert files and not [f for f in files if "lineitem" in f]
+
+
+def test_the_regime_gap_is_of_stored_trips(spark, monkeypatch):
+    assert files_seen(monkeypatch, regimes, "first_pairs", 0, lambda: registry.regime_gap(spark, TINY))
