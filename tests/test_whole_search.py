@@ -14,7 +14,7 @@ class Seen(Exception):
     pass
 
 
-@pytest.mark.parametrize("name", ["search_trace", "route_savings"])
+@pytest.mark.parametrize("name", ["search_trace", "route_savings", "case_study"])
 def test_the_registered_searches_have_no_stop(spark, monkeypatch, name):
     def stop(*args, **named):
         raise Seen(inspect.signature(real).bind(*args, **named).arguments.get("max_segments"))
